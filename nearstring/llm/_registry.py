@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .language_id import op1_language_id
+from .quality import op4_quality_classifier
 from .sentencepiece_tokens import op10_sentencepiece
 from .simhash import op8_simhash_dedup
 
@@ -14,6 +15,7 @@ from .simhash import op8_simhash_dedup
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_language_id": op1_language_id,
+        "op4_quality_classifier": op4_quality_classifier,
         "op8_simhash_dedup": op8_simhash_dedup,
         "op10_sentencepiece": op10_sentencepiece,
     }
