@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .language_id import op1_language_id
+from .pii import op7_pii
 from .quality import op4_quality_classifier
 from .sentencepiece_tokens import op10_sentencepiece
 from .simhash import op8_simhash_dedup
@@ -16,6 +17,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_language_id": op1_language_id,
         "op4_quality_classifier": op4_quality_classifier,
+        "op7_pii": op7_pii,
         "op8_simhash_dedup": op8_simhash_dedup,
         "op10_sentencepiece": op10_sentencepiece,
     }
