@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .html_text import op2_html_text
 from .language_id import op1_language_id
 from .pii import op7_pii
 from .quality import op4_quality_classifier
@@ -16,6 +17,7 @@ from .simhash import op8_simhash_dedup
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_language_id": op1_language_id,
+        "op2_html_text": op2_html_text,
         "op4_quality_classifier": op4_quality_classifier,
         "op7_pii": op7_pii,
         "op8_simhash_dedup": op8_simhash_dedup,
