@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import decontaminate
 from .html_text import op2_html_text
 from .language_id import op1_language_id
 from .pii import op7_pii
@@ -18,6 +19,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_language_id": op1_language_id,
         "op2_html_text": op2_html_text,
+        "op3_decontaminate": decontaminate.op3_decontaminate,
         "op4_quality_classifier": op4_quality_classifier,
         "op7_pii": op7_pii,
         "op8_simhash_dedup": op8_simhash_dedup,
@@ -26,4 +28,6 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op3_decontaminate": decontaminate.ORACLE,
+    }
