@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate
+from . import chat, decontaminate
 from .html_text import op2_html_text
 from .language_id import op1_language_id
 from .pii import op7_pii
@@ -21,6 +21,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_html_text": op2_html_text,
         "op3_decontaminate": decontaminate.op3_decontaminate,
         "op4_quality_classifier": op4_quality_classifier,
+        "op5_chat_format": chat.op5_chat_format,
         "op7_pii": op7_pii,
         "op8_simhash_dedup": op8_simhash_dedup,
         "op10_sentencepiece": op10_sentencepiece,
@@ -30,4 +31,5 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 def oracle_sql() -> dict[str, str]:
     return {
         "op3_decontaminate": decontaminate.ORACLE,
+        "op5_chat_format": chat.ORACLE,
     }
