@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._common import Shipped, fraction_for, hash_share, held_out, table, worker_cache
+from ._common import Shipped, discard, fraction_for, hash_share, held_out, save, table, worker_cache
 
 UNDETERMINED = "und"
 LETTER = re.compile(r"[^\W\d_]")
@@ -150,14 +150,18 @@ def fit(docs: DataFrame, settings: Settings = Settings()) -> Model:
     sample = rows.where(hash_share(F.col("doc_id"), 11) < share[F.col("lang")]).select("lang", "text")
     counts = sample.mapInArrow(_counter(settings), "lang string, gram long, docs long, uses long")
     counts = counts.groupBy("lang", "gram").agg(F.sum("docs").alias("docs"), F.sum("uses").alias("uses"))
+    counts = save(counts, "gram-counts")  # read three times below
     sums = counts.groupBy("lang").agg(F.sum("uses").alias("all_uses"))
     rates = counts.join(F.broadcast(sums), "lang").withColumn("rate", F.col("uses") / F.col("all_uses"))
     best = rates.groupBy("gram").agg(F.max("rate").alias("best"))
     chosen = rates.where(F.col("docs") >= F.least(F.lit(settings.least_docs), F.lit(min(sizes.values())))).join(best, "gram").where(F.col("rate") >= settings.share * F.col("best"))
+    chosen = save(chosen.select("lang", "gram", "uses"), "grams")
+    discard(counts)
     grams = []
     for name in languages:  # a bounded top list of each learned language
         top = chosen.where(F.col("lang") == name).orderBy(F.desc("uses"), "gram").limit(settings.grams).select("gram").toPandas()
         grams.append(top["gram"].to_numpy(np.int64).view(np.uint64))
+    discard(chosen)
     return build(languages, grams, settings)
 
 
