@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontaminate
+from . import chat, decontaminate, embedding_links
 from .html_text import op2_html_text
 from .language_id import op1_language_id
 from .pii import op7_pii
@@ -24,6 +24,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_chat_format": chat.op5_chat_format,
         "op7_pii": op7_pii,
         "op8_simhash_dedup": op8_simhash_dedup,
+        "op9_embedding_dedup": embedding_links.op9_embedding_dedup,
         "op10_sentencepiece": op10_sentencepiece,
     }
 
@@ -32,4 +33,5 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op3_decontaminate": decontaminate.ORACLE,
         "op5_chat_format": chat.ORACLE,
+        "op9_embedding_dedup": embedding_links.ORACLE,
     }
