@@ -107,3 +107,12 @@ class Shipped:
                 kept.clear()
             kept[self.key] = cloudpickle.loads(self.blob.value)
         return kept[self.key]
+
+
+#: Rows of one long each up to which a saved side is broadcast (about 32 MB); beyond it is shuffled.
+BROADCAST_ROWS = 1_000_000
+
+
+def bounded_side(saved: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
+    """A saved side of a join, marked for broadcast if its counted rows are few enough."""
+    return F.broadcast(saved) if saved.count() <= most else saved

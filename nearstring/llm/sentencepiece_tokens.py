@@ -150,6 +150,10 @@ class Codec:
         self.made = backend(self.model)
         ids = {p: i for i, (p, _, kind) in enumerate(self.model.pieces) if kind == NORMAL}
         self.space = ids.get(MARK)
+        plain = [self._bytes_of(p, kind) for p, _, kind in self.model.pieces]
+        self.piece_bytes = np.frombuffer(b"".join(plain), dtype=np.uint8)
+        self.piece_sizes = np.array([len(p) for p in plain], dtype=np.int64)
+        self.piece_starts = np.cumsum(self.piece_sizes) - self.piece_sizes
         self.runs = {len(p): i for p, i in ids.items() if set(p) == {MARK}} if self.model.kind == BPE else {}
 
     def encode(self, texts: list[str | None]) -> list[np.ndarray]:
@@ -169,6 +173,22 @@ class Codec:
                 out.append(self._joined(whole) if len(self.runs) > 1 and self._may_run(texts[i]) else whole)
         return out
 
+    @staticmethod
+    def _bytes_of(piece: str, kind: int) -> bytes:
+        return bytes([int(piece[3:5], 16)]) if kind == BYTE else piece.replace(MARK, " ").encode("utf-8")
+
+    def faithful(self, texts: list[str | None], ids: list[np.ndarray]) -> list[bool]:
+        """Whether the bytes that each text's tokens stand for are the text's own, all texts in one gather."""
+        flat = np.concatenate([*ids, np.empty(0, np.int32)])
+        sizes = self.piece_sizes[flat]
+        ends = np.cumsum(sizes)
+        total = int(ends[-1]) if len(ends) else 0
+        joined = self.piece_bytes[np.repeat(self.piece_starts[flat] - (ends - sizes), sizes) + np.arange(total)].tobytes()
+        stops = np.concatenate([[0], ends])[np.cumsum([0, *map(len, ids)])].tolist()
+        lead = 1 if self.model.prefix else 0
+        mark = MARK.encode()
+        return [joined[a + lead : b] == (t or "").encode("utf-8", "surrogatepass").replace(mark, b" ") for t, a, b in zip(texts, stops, stops[1:])]
+
     def decode(self, ids: list[np.ndarray]) -> list[str]:
         return self.made.decode_batch([x.tolist() for x in ids], skip_special_tokens=False)
 
@@ -252,7 +272,7 @@ def model_bytes(path: str = MODEL_FILE, most: int = 64 << 20) -> bytes:
 
 
 def tokenize(docs: DataFrame, path: str = MODEL_FILE, threads: int = 1) -> DataFrame:
-    """doc_id, n_tokens, ids of each whole text, and whether decoding the ids gives the text back."""
+    """doc_id, n_tokens, ids of each whole text, and whether the ids stand for exactly the text's bytes."""
     shipped = Shipped(docs.sparkSession, model_bytes(path))
 
     def run(batches):
@@ -262,8 +282,7 @@ def tokenize(docs: DataFrame, path: str = MODEL_FILE, threads: int = 1) -> DataF
             for a, b in codec._batches(texts):
                 own = texts[a:b]
                 ids = codec.encode(own)
-                back = codec.decode(ids)
-                same = [x == (t or "").replace(MARK, " ") for x, t in zip(back, own)]
+                same = codec.faithful(own, ids)
                 sizes = np.array([len(x) for x in ids], dtype=np.int64)
                 flat = pa.array(np.concatenate([*ids, np.empty(0, np.int32)]), pa.int32())
                 offsets = pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32))
