@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import sys
-import tempfile
 import types
 import uuid
 
@@ -11,10 +10,9 @@ from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-import nearstring
+from nearstring.sources.shared import discard, save
 
-# Executors need no installed copy of this package: its functions travel inside the plan.
-cloudpickle.register_pickle_by_value(nearstring)
+__all__ = ["BROADCAST_ROWS", "HELD_OUT", "Shipped", "ascii_lower", "bounded_side", "discard", "fraction_for", "hash_share", "held_out", "save", "table", "worker_cache"]
 
 #: Documents of this remainder are held out of every fit.
 HELD_OUT = 1
@@ -36,46 +34,6 @@ def ascii_lower(text: Column) -> Column:
     return F.when(F.octet_length(text) == F.char_length(text), F.lower(text)).otherwise(F.translate(text, upper, upper.lower()))
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share. Only a local session may have one made for it."""
-    folder = spark.conf.get("spark.checkpoint.dir", None) or _given_by_code(spark)
-    if folder:
-        return folder.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-    folder = "file://" + tempfile.mkdtemp(prefix="nearstring-")
-    spark.sparkContext.setCheckpointDir(folder)
-    return folder
-
-
-def _given_by_code(spark: SparkSession) -> str | None:
-    found = spark.sparkContext._jsc.sc().getCheckpointDir()
-    return found.get() if found.isDefined() else None
-
-
-def save(df: DataFrame, label: str) -> DataFrame:
-    """Write to the shared folder and read back: cuts lineage, survives lost executors.
-
-    The files go when the session's JVM ends, or earlier by ``discard``.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    where = spark._jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(where)
-    out = spark.read.schema(df.schema).parquet(path)
-    out._saved_at = path
-    return out
-
-
-def discard(df: DataFrame) -> None:
-    """Delete the files behind a result of ``save``; nothing may read it afterwards."""
-    spark, path = df.sparkSession, getattr(df, "_saved_at", None)
-    if path:
-        where = spark._jvm.org.apache.hadoop.fs.Path(path)
-        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
-
-
 def worker_cache() -> dict:
     """One dictionary for each Python worker process, shared by its tasks."""
     home = sys.modules.setdefault("_nearstring_worker_cache", types.ModuleType("_nearstring_worker_cache"))

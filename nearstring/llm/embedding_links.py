@@ -30,8 +30,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from nearstring.operators.cluster import components
+
 from ._common import save, table, worker_cache
-from ._graph import components
 from ._tiles import Forest, gathered, runs, tile_pairs
 
 #: Vectors in a cell before it is cut into tiles, and rows of a tile of the comparison.

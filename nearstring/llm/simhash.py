@@ -23,8 +23,9 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from nearstring.operators.cluster import components
+
 from ._common import save, table
-from ._graph import components
 from ._tiles import Forest, gathered, runs, tile_pairs
 
 SHINGLE = 4
