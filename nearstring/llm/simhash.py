@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from nearstring.operators.cluster import components
 
-from ._common import save, table
+from ._common import bounded_side, save, table
 from ._tiles import Forest, gathered, runs, tile_pairs
 
 SHINGLE = 4
@@ -142,9 +142,11 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS) -> DataFrame:
     own = save(fingerprints(docs), "fingerprints")
     distinct = own.groupBy("fp").agg(F.min("doc_id").alias("least"))
     roots = components(links(distinct.select("fp"), radius))
-    named = distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    smallest = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    of_fp = named.join(smallest, "root").select("fp", "component_id")
+    # only linked fingerprints go through the groups; both sides are saved, so that a large group can be split
+    linked = save(distinct.join(roots.withColumnRenamed("node", "fp"), "fp"), "linked")
+    smallest = save(linked.groupBy("root").agg(F.min("least").alias("component_id")), "smallest")
+    known = linked.join(bounded_side(smallest), "root").select("fp", "component_id")
+    of_fp = distinct.join(known, "fp", "left").select("fp", F.coalesce("component_id", "least").alias("component_id"))
     return own.join(of_fp, "fp").select("doc_id", "fp", "component_id")
 
 
