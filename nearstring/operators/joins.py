@@ -30,23 +30,25 @@ def members(rel: DataFrame, strings: DataFrame) -> DataFrame:
     return rel.where("s is not null").join(strings.select("s", "sid"), "s").select("sid", "id")
 
 
-def gram_matches(g1: DataFrame, g2: DataFrame, length: int | None = None, position: int | None = None, strategy: str = "auto", self_join: bool = False, banded: bool = False, identity: bool = False, hashed: bool = False) -> DataFrame:
+def gram_matches(g1: DataFrame, g2: DataFrame, length: int | None = None, position: int | None = None, strategy: str = "auto", self_join: bool = False, bands: tuple[str, ...] = (), identity: bool = False, hashed: bool = False) -> DataFrame:
     """Joined grams (id1, id2, pos1, pos2, gram, n1, n2).
 
     The length and position conditions are residuals of the equi-join on gram and so
-    act before any grouping. ``banded`` adds a length bucket to the join key: a gram
-    that all strings have is then met only by strings of near lengths. ``hashed``
+    act before any grouping. ``bands`` ("length", "position") add buckets of k + 1 to the join key,
+    the right side going to its bucket's neighbours too: a gram that all strings have is
+    then met only by near lengths or positions, and each pair of them in one bucket. ``hashed``
     joins on a 64-bit hash of the gram, which shrinks wide grams and can only add matches.
     """
     gram = F.xxhash64("gram") if hashed else F.col("gram")
     a = g1.select(F.col("id").alias("id1"), F.col("pos").alias("pos1"), F.col("n").alias("n1"), gram.alias("gram"))
     b = g2.select(F.col("id").alias("id2"), F.col("pos").alias("pos2"), F.col("n").alias("n2"), gram.alias("gram2"))
     cond = [F.col("gram") == F.col("gram2")]
-    if banded and length is not None:
-        a = a.withColumn("band1", F.floor(F.col("n1") / F.lit(length + 1)).cast("int"))
-        near = F.sequence(F.lit(-1), F.lit(1))
-        b = b.withColumn("band2", F.explode(F.transform(near, lambda d: F.floor(F.col("n2") / F.lit(length + 1)).cast("int") + d)))
-        cond.append(F.col("band1") == F.col("band2"))
+    for what, k, x in (("length", length, "n"), ("position", position, "pos")):
+        if what in bands and k is not None:
+            own1, own2 = (F.floor(F.col(f"{x}{i}") / F.lit(k + 1)).cast("int") for i in (1, 2))
+            a = a.withColumn(f"{what}1", own1)
+            b = b.withColumn(f"{what}2", F.explode(F.sequence(own2 - 1, own2 + 1)))
+            cond.append(F.col(f"{what}1") == F.col(f"{what}2"))
     if self_join:
         cond.append(F.col("id1") <= F.col("id2") if identity else F.col("id1") < F.col("id2"))
     if length is not None:
@@ -56,7 +58,7 @@ def gram_matches(g1: DataFrame, g2: DataFrame, length: int | None = None, positi
     return a.join(with_strategy(b, strategy), cond).select("id1", "id2", "pos1", "pos2", "gram", "n1", "n2")
 
 
-def candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=ALL, measure: str = "pairs", strategy: str = "auto", self_join: bool = False, complete_short: bool = True, banded: bool = False) -> DataFrame:
+def candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=ALL, measure: str = "pairs", strategy: str = "auto", self_join: bool = False, complete_short: bool = True, bands: tuple[str, ...] = ()) -> DataFrame:
     """Pairs of distinct strings that pass the chosen filters: (id1, id2, n1, n2, shared).
 
     Without the count filter a pair is a candidate if one gram of it meets the other
@@ -81,7 +83,7 @@ def candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=AL
         b1 = gram_bag(left, q, "sid")
         shared = fl.bag_overlap(b1, b1 if self_join else gram_bag(right, q, "sid"), length, self_join)
     else:
-        met = gram_matches(g1, g2, length, position, strategy, self_join, banded)
+        met = gram_matches(g1, g2, length, position, strategy, self_join, bands)
         shared = fl.overlap(met, measure, k)
     if "count" in chosen:
         shared = fl.count_filter(shared, q, k)
@@ -133,24 +135,35 @@ def expand(found: DataFrame, m1: DataFrame, m2: DataFrame) -> DataFrame:
     return met.select(F.col("own1").alias("id1"), F.col("own2").alias("id2"), *rest)
 
 
-def _found(left, right, k, q, filters, measure, strategy, self_join, complete_short, banded) -> DataFrame:
-    if strategy == "prefix" and k > 0:
+BANDS = ("length", "position")
+
+
+def _found(left, right, k, q, filters, measure, strategy, self_join, complete_short, bands) -> DataFrame:
+    """``auto`` takes the rare-gram prefixes where all filters and the completion are on, else the gram plan; ``grams`` the gram plan with banded keys."""
+    plain = frozenset(filters) == ALL and measure == "pairs" and complete_short
+    if strategy == "auto":
+        strategy = "prefix" if plain else "grams"
+    if strategy == "grams":
+        strategy, bands = "auto", BANDS
+    if strategy == "prefix":
         return verify(prefix_candidates(left, right, k, q, self_join), left, right, k)
-    return verify(candidates(left, right, k, q, filters, measure, strategy, self_join, complete_short, banded), left, right, k)
+    return verify(candidates(left, right, k, q, filters, measure, strategy, self_join, complete_short, bands), left, right, k)
 
 
-def approx_join(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=ALL, measure: str = "pairs", strategy: str = "auto", how: str = "inner", complete_short: bool = True, banded: bool = False) -> DataFrame:
+def approx_join(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=ALL, measure: str = "pairs", strategy: str = "auto", how: str = "inner", complete_short: bool = True, bands: tuple[str, ...] = ()) -> DataFrame:
     """All pairs of rows (id, s) of two relations within k edits: (id1, id2, s1, s2, dist).
 
     ``how`` is inner, left, left_semi or left_anti; the last two give rows of left.
-    ``strategy`` is auto, prefix, or a join hint; ``measure`` and ``filters`` as in ``candidates``.
+    ``strategy``: auto; grams, the gram join with banded keys; prefix, the join of rare grams alone,
+    which is the one for large relations; or a hint for the plain gram join: broadcast, hash,
+    merge, nl, probe. ``measure`` and ``filters`` as in ``candidates``.
     """
     if k == 0:
         a, b = left.select(F.col("id").alias("id1"), F.col("s").alias("s1")), right.select(F.col("id").alias("id2"), F.col("s").alias("s2"))
         pairs = a.join(b, F.col("s1") == F.col("s2")).select("id1", "id2", "s1", "s2", F.lit(0).alias("dist"))
     else:
         l, r = distinct_strings(left), distinct_strings(right)
-        found = _found(l, r, k, q, filters, measure, strategy, False, complete_short, banded)
+        found = _found(l, r, k, q, filters, measure, strategy, False, complete_short, bands)
         if how in ("left_semi", "left_anti"):
             hit = members(left, l).join(found.select(F.col("id1").alias("sid")).distinct(), "sid").select("id")
             return left.join(hit, "id", how)
@@ -165,7 +178,7 @@ def approx_join(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=A
     raise ValueError(f"unknown join type {how}")
 
 
-def approx_self_join(rel: DataFrame, k: int, q: int = 2, self_pairs: str = "unordered", filters=ALL, measure: str = "pairs", strategy: str = "auto", complete_short: bool = True, banded: bool = False, expanded: bool = True) -> DataFrame:
+def approx_self_join(rel: DataFrame, k: int, q: int = 2, self_pairs: str = "unordered", filters=ALL, measure: str = "pairs", strategy: str = "auto", complete_short: bool = True, bands: tuple[str, ...] = (), expanded: bool = True) -> DataFrame:
     """Pairs of rows of one relation within k edits.
 
     ``unordered``: each once, id1 < id2; ``ordered``: both ways; ``with_identity``: every row with
@@ -173,7 +186,7 @@ def approx_self_join(rel: DataFrame, k: int, q: int = 2, self_pairs: str = "unor
     smallest id, which for much repeated strings is the smaller and sufficient answer.
     """
     strings = distinct_strings(rel)
-    found = _found(strings, strings, k, q, filters, measure, strategy, True, complete_short, banded) if k else None
+    found = _found(strings, strings, k, q, filters, measure, strategy, True, complete_short, bands) if k else None
     if not expanded:
         return found if found is not None else strings.limit(0).select(F.col("sid").alias("id1"), F.col("sid").alias("id2"), F.col("s").alias("s1"), F.col("s").alias("s2"), F.lit(0).alias("dist"))
     m = members(rel, strings)
