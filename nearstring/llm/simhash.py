@@ -147,6 +147,7 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS) -> DataFrame:
     smallest = save(linked.groupBy("root").agg(F.min("least").alias("component_id")), "smallest")
     known = linked.join(bounded_side(smallest), "root").select("fp", "component_id")
     of_fp = distinct.join(known, "fp", "left").select("fp", F.coalesce("component_id", "least").alias("component_id"))
+    of_fp = save(of_fp, "fingerprint-components")
     return own.join(of_fp, "fp").select("doc_id", "fp", "component_id")
 
 
