@@ -46,6 +46,11 @@ class Settings:
     chunk_chars: int = 1_000_000
 
 
+def has_letter(text: str) -> bool:
+    found = LETTER.search(text)  # also finds signs such as one half, which are no letters
+    return found is not None and (found[0].isalpha() or any(map(str.isalpha, text)))
+
+
 def _letters() -> np.ndarray:
     kept = worker_cache()
     if "letters" not in kept:
@@ -184,7 +189,7 @@ def classify(model: Model, texts: list[str | None]) -> tuple[list[str], np.ndarr
         true = np.clip((counts - total[:, None] * model.false_rate) / np.maximum(1 - model.false_rate, 1e-9), 0, None)
         best, every = true.argmax(axis=1), true.sum(axis=1)
         for i, t in enumerate(own):
-            if LETTER.search(t):
+            if has_letter(t):
                 names[a + i] = model.languages[best[i]]
                 scores[a + i] = true[i, best[i]] / every[i] if every[i] > 0 else 0.0
     return names, scores

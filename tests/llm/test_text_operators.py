@@ -33,6 +33,10 @@ def test_filters_hold_every_gram():
     assert model.false_rate.max() < 0.05
 
 
+def test_letters():
+    assert [language_id.has_letter(t) for t in ("½ ²", "½ a", "", "12 _!", "é", "日")] == [False, True, False, False, True, True]
+
+
 def test_language_odd_cases(odd, no_docs, spark, small):
     model = language_id.fit(spark.read.parquet(f"{small}/documents.parquet"))
     found = {(r.doc_id, r.lang_pred) for r in language_id.predict(odd, model).collect()}
