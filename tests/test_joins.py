@@ -230,3 +230,16 @@ def test_validation_and_sources(spark, tmp_path):
         io.read(spark, "x", "csv")
     with pytest.raises(TypeError):
         io.prepare(df, "s", "id")
+
+
+def test_struct_keys(spark):
+    rel = spark.createDataFrame([((1, 0), "abcd"), ((1, 1), "abxd"), ((2, 0), "abcd"), ((2, 1), "zzzzzz")], "id struct<conv:long,turn:long>, s string")
+    found = {(tuple(r.id1), tuple(r.id2), r.dist) for r in joins.approx_self_join(rel, 1).collect()}
+    assert found == {((1, 0), (1, 1), 1), ((1, 0), (2, 0), 0), ((1, 1), (2, 0), 1)}
+
+
+def test_sampled_estimate(spark, medium):
+    rel = fixture(spark, medium, "wide_uniform")
+    exact = tune.estimate_gram_join(rel, rel, 2).first()[0]
+    guess = tune.estimate_gram_join(rel, rel, 2, 0.5).first()[0]
+    assert 0.5 < guess / exact < 2
