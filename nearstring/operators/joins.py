@@ -7,11 +7,13 @@ candidates carry two ids and two lengths, never strings.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from nearstring.functions import bounds
-from nearstring.functions.grams import gram_bag, gram_table
+from nearstring.functions.grams import gram_bag, gram_table, positional_grams
 from nearstring.plans.strategy import with_strategy
 
 from . import filters as fl
@@ -94,6 +96,20 @@ def candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=AL
     return longer.unionByName(fl.short_pairs(left, right, k, cutoff, self_join))
 
 
+def _signed_grams(strings: DataFrame, q: int) -> DataFrame:
+    """(id, pos, gram, n, m0, m1): the grams of each string with two 64-bit maps of which grams it has."""
+    arrays = strings.select(F.col("sid").alias("id"), "n", positional_grams(F.col("s"), q).alias("grams"))
+
+    def bits(divisor: int):
+        def bit(g):
+            return F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.shiftright(F.xxhash64(g["gram"]), divisor), F.lit(64)).cast("int"))
+
+        return F.aggregate("grams", F.lit(0).cast("long"), lambda acc, g: acc.bitwiseOR(bit(g)))
+
+    made = arrays.withColumns({"m0": bits(0), "m1": bits(32)})
+    return made.select("id", "n", "m0", "m1", F.inline_outer("grams")).where("pos is not null")
+
+
 def prefix_candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2, self_join: bool = False) -> DataFrame:
     """Pairs of distinct strings that share one of their k*q + 1 rarest grams at near positions and lengths, and the short pairs.
 
@@ -101,18 +117,26 @@ def prefix_candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2, sel
     one order of frequency, gram and position follows only lost ones on both sides, so it is
     among the first k*q + 1 of both. Common grams, whose lists make the plain gram
     join quadratic, are joined only for strings that have few others.
+
+    A pair that meets must also have like gram maps: an edit loses at most q grams and
+    gains as many, so within k edits at most 2*k*q bits of a map differ. The test is a bit
+    count inside the join, before pairs are shuffled.
     """
-    g1 = gram_table(left, q, "sid")
-    g2 = g1 if self_join else gram_table(right, q, "sid")
+    g1 = _signed_grams(left, q)
+    g2 = g1 if self_join else _signed_grams(right, q)
     every = g1 if self_join else g1.unionByName(g2)
     order = every.groupBy("gram").agg(F.count(F.lit(1)).alias("freq"))
     rarest = Window.partitionBy("id").orderBy("freq", "gram", "pos")
 
-    def prefix(g):
-        return g.join(order, "gram").withColumn("rank", F.row_number().over(rarest)).where(F.col("rank") <= k * q + 1).select("id", "pos", "gram", "n")
+    def prefix(g: DataFrame, i: int) -> DataFrame:
+        ranked = g.join(order, "gram").withColumn("rank", F.row_number().over(rarest)).where(F.col("rank") <= k * q + 1)
+        return ranked.select("gram", *[F.col(c).alias(f"{c}{i}") for c in ("id", "pos", "n", "m0", "m1")])
 
-    p1 = prefix(g1)
-    met = gram_matches(p1, p1 if self_join else prefix(g2), k, k, self_join=self_join)
+    cond = [fl.length_cond(F.col("n1"), F.col("n2"), k), fl.position_cond(F.col("pos1"), F.col("pos2"), k)]
+    cond += [F.bit_count(F.col(f"{m}1").bitwiseXOR(F.col(f"{m}2"))) <= 2 * k * q for m in ("m0", "m1")]
+    if self_join:
+        cond.append(F.col("id1") < F.col("id2"))
+    met = reduce(DataFrame.where, cond, prefix(g1, 1).join(prefix(g2, 2), "gram"))
     cutoff = bounds.short_cutoff(q, k)
     pairs = met.where(F.greatest("n1", "n2") > cutoff).select(*fl.PAIR).distinct().withColumn("shared", F.lit(0).cast("long"))
     return pairs.unionByName(fl.short_pairs(left, right, k, cutoff, self_join))
