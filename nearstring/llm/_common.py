@@ -5,14 +5,17 @@ from __future__ import annotations
 import sys
 import types
 import uuid
+from collections.abc import Iterator
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nearstring.sources.shared import discard, save
 
-__all__ = ["BROADCAST_ROWS", "HELD_OUT", "Shipped", "ascii_lower", "bounded_side", "discard", "fraction_for", "hash_share", "held_out", "save", "table", "worker_cache"]
+__all__ = ["BROADCAST_ROWS", "HELD_OUT", "Shipped", "ascii_lower", "bounded_side", "discard", "fraction_for", "hash_share", "held_out", "pieces", "save", "table", "worker_cache"]
 
 #: Documents of this remainder are held out of every fit.
 HELD_OUT = 1
@@ -34,6 +37,24 @@ def ascii_lower(text: Column) -> Column:
     return F.when(F.octet_length(text) == F.char_length(text), F.lower(text)).otherwise(F.translate(text, upper, upper.lower()))
 
 
+#: Bytes of text that an operator turns into Python strings at once.
+PIECE_BYTES = 4 << 20
+
+
+def pieces(batches: Iterator[pa.RecordBatch], at: int, most: int = PIECE_BYTES) -> Iterator[pa.RecordBatch]:
+    """The batches cut so that the texts of column ``at`` come to about ``most`` bytes a piece; a longer text is a piece of its own."""
+    for batch in batches:
+        sizes = pc.fill_null(pc.binary_length(batch.column(at)), 0).to_numpy(zero_copy_only=False)
+        start = total = 0
+        for i, n in enumerate(sizes.tolist()):
+            if total and total + n > most:
+                yield batch.slice(start, i - start)
+                start, total = i, 0
+            total += n
+        if batch.num_rows > start:
+            yield batch.slice(start)
+
+
 def worker_cache() -> dict:
     """One dictionary for each Python worker process, shared by its tasks."""
     home = sys.modules.setdefault("_nearstring_worker_cache", types.ModuleType("_nearstring_worker_cache"))

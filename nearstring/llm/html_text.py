@@ -25,7 +25,7 @@ from dataclasses import dataclass
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from ._common import table
+from ._common import pieces, table
 
 #: Tags and class words of the page language. Fixed values.
 BLOCK_TAGS = frozenset("address article aside blockquote body caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr html legend li main nav ol option p pre section select summary table tbody td tfoot th thead tr ul".split())
@@ -247,7 +247,7 @@ def extract(pages: DataFrame) -> DataFrame:
     """page_id, url, text and its length in code points, from each whole page."""
 
     def run(batches):
-        for batch in batches:
+        for batch in pieces(batches, 2):
             texts = [main_text(p) for p in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._common import Shipped, discard, fraction_for, hash_share, held_out, save, table, worker_cache
+from ._common import Shipped, discard, fraction_for, hash_share, held_out, pieces, save, table, worker_cache
 
 UNDETERMINED = "und"
 LETTER = re.compile(r"[^\W\d_]")
@@ -31,12 +31,14 @@ LETTER = re.compile(r"[^\W\d_]")
 
 @dataclass(frozen=True)
 class Settings:
-    """``train_docs``: bound on the sampled training rows of each language.
+    """``languages``: bound on the learned languages, those of most training rows.
+    ``train_docs``: bound on the sampled training rows of each language.
     ``grams``: bound on the n-grams kept for each language, most frequent first.
     ``share``: an n-gram belongs to a language if its relative frequency there is
     at least this share of its highest relative frequency anywhere."""
 
     orders: tuple[int, ...] = (3, 4)
+    languages: int = 1024
     train_docs: int = 3000
     grams: int = 60_000
     share: float = 0.3
@@ -102,7 +104,7 @@ def _counter(settings: Settings):
     """Rows (lang, gram, docs, uses) of each partition of the training sample."""
 
     def run(batches):
-        for batch in batches:
+        for batch in pieces(batches, 1):
             langs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             for lang in sorted(set(langs)):
                 own = [t for t, name in zip(texts, langs) if name == lang]
@@ -147,7 +149,7 @@ def fit(docs: DataFrame, settings: Settings = Settings()) -> Model:
     counted on the executors and only each language's leading ones reach the driver.
     """
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
-    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(settings.languages).collect()}
     if not sizes:
         return build([], [], settings)
     languages = sorted(sizes, key=lambda name: (-sizes[name], name))
@@ -200,7 +202,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     kept = Shipped(docs.sparkSession, model)
 
     def run(batches):
-        for batch in batches:
+        for batch in pieces(batches, 2):
             names, scores = classify(kept.get(), batch.column(2).to_pylist())
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(names, pa.string()), pa.array(scores, pa.float64())], names=["doc_id", "held_out", "lang_pred", "score"])
 

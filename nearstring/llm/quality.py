@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._common import Shipped, discard, fraction_for, hash_share, held_out, save, table
+from ._common import Shipped, discard, fraction_for, hash_share, held_out, pieces, save, table
 
 
 @dataclass(frozen=True)
@@ -80,7 +80,7 @@ def measured(docs: DataFrame, keep: list[str]) -> DataFrame:
     kinds = dict(docs.dtypes)
 
     def run(batches):
-        for batch in batches:
+        for batch in pieces(batches, 0):
             x = pa.array([statistics(t) for t in batch.column(0).to_pylist()], pa.list_(pa.float64()))
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], x], names=[*keep, "x"])
 
@@ -183,7 +183,7 @@ def scored(docs: DataFrame, model: Model, keep: list[str]) -> DataFrame:
     kinds, shipped = dict(docs.dtypes), Shipped(docs.sparkSession, model)
 
     def run(batches):
-        for batch in batches:
+        for batch in pieces(batches, 0):
             x = np.array([statistics(t) for t in batch.column(0).to_pylist()], dtype=float).reshape(-1, len(NAMES))
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(shipped.get().score(x))], names=[*keep, "score"])
 

@@ -29,7 +29,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from ._common import Shipped, table, worker_cache
+from ._common import Shipped, pieces, table, worker_cache
 
 MODEL_FILE = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
@@ -277,16 +277,14 @@ def tokenize(docs: DataFrame, path: str = MODEL_FILE, threads: int = 1) -> DataF
 
     def run(batches):
         codec = _codec(shipped, threads)
-        for batch in batches:
-            texts = batch.column(1).to_pylist()
-            for a, b in codec._batches(texts):
-                own = texts[a:b]
-                ids = codec.encode(own)
-                same = codec.faithful(own, ids)
-                sizes = np.array([len(x) for x in ids], dtype=np.int64)
-                flat = pa.array(np.concatenate([*ids, np.empty(0, np.int32)]), pa.int32())
-                offsets = pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(sizes), pa.ListArray.from_arrays(offsets, flat), pa.array(same, pa.bool_())], names=["doc_id", "n_tokens", "ids", "round_trip"])
+        for batch in pieces(batches, 1, BATCH_CHARS):
+            own = batch.column(1).to_pylist()
+            ids = codec.encode(own)
+            same = codec.faithful(own, ids)
+            sizes = np.array([len(x) for x in ids], dtype=np.int64)
+            flat = pa.array(np.concatenate([*ids, np.empty(0, np.int32)]), pa.int32())
+            offsets = pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes), pa.ListArray.from_arrays(offsets, flat), pa.array(same, pa.bool_())], names=["doc_id", "n_tokens", "ids", "round_trip"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, round_trip boolean")
 

@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from nearstring.operators.cluster import components
 
-from ._common import bounded_side, save, table
+from ._common import bounded_side, pieces, save, table
 from ._tiles import Forest, gathered, runs, tile_pairs
 
 SHINGLE = 4
@@ -58,7 +58,7 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     """(doc_id, fp): the fingerprint as a signed long."""
 
     def run(batches):
-        for batch in batches:
+        for batch in pieces(batches, 1):
             found = np.array([fingerprint(t) for t in batch.column(1).to_pylist()], dtype=np.uint64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found.view(np.int64))], names=["doc_id", "fp"])
 
