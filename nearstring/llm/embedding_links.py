@@ -47,9 +47,9 @@ class Settings:
     ``per_cell``: vectors that a cell should hold, which sets how many coordinates the grid uses."""
 
     cosine: float = 0.98
-    block: int = 8
+    block: int = 16
     cell: float = 3.0
-    per_cell: int = 1500
+    per_cell: int = 600
     seed: int = 5
 
 
@@ -198,7 +198,7 @@ def near_duplicates(vectors: DataFrame, settings: Settings = Settings()) -> Data
     classes = able.groupBy("key").agg(F.min("vec_id").alias("rep"), F.first("label").alias("label"), F.first("dim").alias("dim"), F.count(F.lit(1)).alias("many"), F.first("vector").alias("vector"))
     classes = save(classes, "classes")
     most = classes.groupBy("label", "dim").count().agg(F.max("count")).first()[0] or 0
-    grid = min(settings.block - 1, max(0, int(np.ceil(np.log(max(1, most) / settings.per_cell) / np.log(2.3)))))
+    grid = min(settings.block - 1, max(0, int(np.ceil(np.log(max(1, most) / settings.per_cell) / np.log(1.8)))))
     cells = classes.select("rep", "label", "dim", "many", "vector").mapInArrow(_spread(settings, grid), "rep long, label string, dim int, many long, vector binary, block int, cell long")
     dealt = gathered(tile_pairs(cells, ["label", "dim", "block", "cell"], "rep", BUCKET).select(*KEYS, "tile", "rep", "many", "vector"), KEYS, [])
     found = save(dealt.mapInArrow(_count(settings, grid), "a long, b long, n long"), "vector-links")
