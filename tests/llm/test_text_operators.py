@@ -250,3 +250,15 @@ def test_refused_models():
     trainer = field(2, bytes([3 << 3, 2, 35 << 3 & 0x7F | 0x80, 35 << 3 >> 7, 1]))
     with pytest.raises(ValueError, match="across a space"):
         sentencepiece_tokens.parse(piece + trainer)
+
+
+def test_pieces_keep_every_row():
+    import pyarrow as pa
+
+    from nearstring.llm._common import pieces
+
+    texts = ["a" * n for n in (3, 0, 9, 1, 1, 30, 2)] + [None, "b"]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(9)), pa.array(texts, pa.string())], names=["i", "t"])
+    cut = list(pieces(iter([batch, batch.slice(0, 0)]), 1, 10))
+    assert [x for b in cut for x in b.column(0).to_pylist()] == list(range(9))
+    assert all(b.num_rows == 1 or sum(len(t or "") for t in b.column(1).to_pylist()) <= 10 for b in cut)
