@@ -38,7 +38,7 @@ def ascii_lower(text: Column) -> Column:
 
 
 #: Bytes of text that an operator turns into Python strings at once.
-PIECE_BYTES = 4 << 20
+PIECE_BYTES = 2 << 20
 
 
 def pieces(batches: Iterator[pa.RecordBatch], at: int, most: int = PIECE_BYTES) -> Iterator[pa.RecordBatch]:
@@ -53,6 +53,7 @@ def pieces(batches: Iterator[pa.RecordBatch], at: int, most: int = PIECE_BYTES)
             total += n
         if batch.num_rows > start:
             yield batch.slice(start)
+    pa.default_memory_pool().release_unused()  # a worker lives on between tasks
 
 
 def worker_cache() -> dict:

@@ -45,7 +45,7 @@ class Settings:
     least_docs: int = 2
     hashes: int = 3
     rows_per_gram: int = 8
-    chunk_chars: int = 1_000_000
+    chunk_chars: int = 300_000
 
 
 def has_letter(text: str) -> bool:

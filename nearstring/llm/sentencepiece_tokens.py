@@ -34,7 +34,7 @@ from ._common import Shipped, pieces, table, worker_cache
 MODEL_FILE = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
 #: Characters encoded by one call, and of one segment of a long text.
-BATCH_CHARS = 1_000_000
+BATCH_CHARS = 500_000
 #: Piece types and model types of the file format.
 NORMAL, UNKNOWN, USER, BYTE = 1, 2, 4, 6
 UNIGRAM, BPE = 1, 2
