@@ -40,7 +40,8 @@ def match_counts(matches: DataFrame, window: str, slide: str | None = None, late
     return counts.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), *by, "n")
 
 
-def session_counts(matches: DataFrame, gap: str, late: str = "10 minutes", ts: str = "ts", by: tuple[str, ...] = ()) -> DataFrame:
+def session_counts(matches: DataFrame, gap: str, by: tuple[str, ...], late: str = "10 minutes", ts: str = "ts") -> DataFrame:
+    """Counts by session of each key; a stream has no sessions without keys."""
     counts = event_time(matches, ts).withWatermark(ts, late).groupBy(F.session_window(ts, gap).alias("w"), *by).agg(F.count(F.lit(1)).alias("n"))
     return counts.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), *by, "n")
 
