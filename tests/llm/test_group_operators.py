@@ -205,6 +205,22 @@ def test_planted_passages(spark):
         assert r.identity > 0.95 and (r.other_start, r.other_end) == (100, 160)
 
 
+def test_passages_behind_partial_owners(spark):
+    rng = np.random.default_rng(11)
+    fresh = lambda n: [f"p{x}" for x in rng.integers(0, 10**9, n)]
+    docs, want = [], set()
+    for base in range(0, 200, 10):
+        passage = fresh(60)
+        parts = (passage[:30], passage[30:], passage, passage[:40], passage[20:], passage)
+        docs += [(base + i, " ".join(fresh(int(rng.integers(20, 60))) + p + fresh(20))) for i, p in enumerate(parts, 1)]
+        want.add((base + 6, base + 3))
+    period = fresh(10)
+    docs += [(300, " ".join(fresh(40) + period * 5 + fresh(9))), (301, " ".join(fresh(7) + period[3:] + period * 5 + fresh(9)))]
+    found = passages.shared_passages(spark.createDataFrame(docs, "doc_id long, text string")).collect()
+    assert {(r.doc_id, r.other_id) for r in found} == want | {(301, 300)}
+    assert all(r.end - r.start >= 60 for r in found if r.doc_id < 300)
+
+
 def best_chain(x, y, s):
     """Quadratic chaining with the same rules."""
     f = []
