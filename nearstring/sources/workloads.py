@@ -51,9 +51,9 @@ def fixtures(dialect: dict[str, str]) -> dict[str, str]:
 
     text = norm("text")
     name = "min(p_partkey) AS id, p_name AS s FROM part GROUP BY p_name"
-    customer = "SELECT CAST(c_custkey AS BIGINT) AS id, concat(c_name, ' ', c_mktsegment) AS s FROM customer WHERE c_custkey < 400"
+    customer = "SELECT CAST(c_custkey AS BIGINT) AS id, concat(c_name, ' ', c_mktsegment) AS s FROM customer"
     nations = "nation n JOIN region r ON n.n_regionkey = r.r_regionkey"
-    address = f"SELECT CAST(c_custkey AS BIGINT) AS id, concat(CAST(c_custkey % 1000 AS STRING), ' Main ', n_name, ' ', r_name, ' ', c_mktsegment) AS s FROM {nations} JOIN customer c ON c.c_nationkey = n.n_nationkey WHERE c_custkey < 1500"
+    address = f"SELECT CAST(c_custkey AS BIGINT) AS id, concat(CAST(c_custkey % 1000 AS STRING), ' Main ', n_name, ' ', r_name, ' ', c_mktsegment) AS s FROM {nations} JOIN customer c ON c.c_nationkey = n.n_nationkey"
     first, second = "split_part(p_name, ' ', 1)", "split_part(p_name, ' ', 2)"
     made = {
         "short_names": ascii_only(f"SELECT CAST(doc_id AS BIGINT) AS id, {words(text, 2)} AS s FROM documents"),
@@ -64,7 +64,7 @@ def fixtures(dialect: dict[str, str]) -> dict[str, str]:
         "page_urls": "SELECT CAST(page_id AS BIGINT) AS id, url AS s FROM pages",
         "part_types": "SELECT CAST(p_partkey AS BIGINT) AS id, concat(p_name, ' ', p_type) AS s FROM part",
         "part_names": f"SELECT CAST(id AS BIGINT) AS id, s FROM (SELECT {name})",
-        "typo_parts": _with_error("SELECT CAST(p_partkey AS BIGINT) AS id, p_name AS s FROM part WHERE p_partkey < 500"),
+        "typo_parts": _with_error("SELECT CAST(p_partkey AS BIGINT) AS id, p_name AS s FROM part"),
         "customers": customer,
         "typo_customers": _with_error(customer),
         "geo_patterns": f"SELECT CAST(n_nationkey AS BIGINT) AS id, concat(n_name, ' ', r_name) AS s FROM {nations}",

@@ -7,6 +7,7 @@ import pytest
 
 import __spark_entry__ as entry
 from nearstring import queries
+from nearstring.sources.workloads import fixture
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
@@ -39,3 +40,9 @@ def test_query(spark, small, con, name):
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_error_fixtures_hold_every_row(spark, medium):
+    for name, table in (("typo_parts", "part"), ("customers", "customer"), ("typo_customers", "customer"), ("geo_addresses", "customer")):
+        assert fixture(spark, medium, name).count() == spark.read.parquet(f"{medium}/{table}.parquet").count()
+    assert queries.QUERIES["approx_left_join"](spark, medium).where("id2 % 5 <> 4").count() > 0
