@@ -74,7 +74,7 @@ def fixtures(dialect: dict[str, str]) -> dict[str, str]:
         "names_spaced": f"SELECT CAST(id AS BIGINT) AS id, concat(s, ' ') AS s FROM (SELECT {name})",
         "names_swapped": f"SELECT CAST(id AS BIGINT) AS id, concat({second}, ' ', {first}, ' ') AS s FROM (SELECT min(p_partkey) AS id, p_name FROM part GROUP BY p_name)",
     }
-    made["probe_set"] = f"SELECT id, s FROM ({made['short_names']}) ORDER BY id LIMIT 10"
+    made["probe_set"] = f"SELECT id, s FROM ({made['short_names']}) WHERE id % 100 = 0"
     return made
 
 

@@ -46,3 +46,8 @@ def test_error_fixtures_hold_every_row(spark, medium):
     for name, table in (("typo_parts", "part"), ("customers", "customer"), ("typo_customers", "customer"), ("geo_addresses", "customer")):
         assert fixture(spark, medium, name).count() == spark.read.parquet(f"{medium}/{table}.parquet").count()
     assert queries.QUERIES["approx_left_join"](spark, medium).where("id2 % 5 <> 4").count() > 0
+
+
+def test_probes_grow_with_the_input(spark, medium):
+    ids = {r.id for r in fixture(spark, medium, "short_names").collect()}
+    assert {r.id for r in fixture(spark, medium, "probe_set").collect()} == {i for i in ids if i % 100 == 0}
