@@ -1,8 +1,9 @@
 """Workload fixtures on the given tables, each as one SQL text for both engines.
 
 ``{norm}`` and ``{words}`` stand for the few expressions whose spelling differs
-between Spark and DuckDB. String fixtures keep printable ASCII only, as DuckDB's
-distance counts bytes.
+between Spark and DuckDB. Fixtures named in ``ANY_TEXT`` can hold characters beyond
+ASCII, and DuckDB's distance counts bytes: SQL with a distance on them is right on
+ASCII tables alone.
 """
 
 from __future__ import annotations
@@ -11,18 +12,16 @@ import re
 
 from pyspark.sql import DataFrame, SparkSession
 
-#: Spellings of the two engines: white space made one blank, the first n words, the title of a page, ASCII test, integer remainder.
+#: Spellings of the two engines: white space made one blank, the first n words, the title of a page.
 SPARK = {
     "norm": r"trim(regexp_replace({0}, '\\s+', ' '))",
     "words": "array_join(slice(split({0}, ' '), 1, {1}), ' ')",
     "title": "regexp_extract(html, '<title>(.*?)</title>', 1)",
-    "ascii": "{0} rlike '^[ -~]*$'",
 }
 DUCKDB = {
     "norm": r"trim(regexp_replace({0}, '\s+', ' ', 'g'))",
     "words": "array_to_string(string_split({0}, ' ')[1:{1}], ' ')",
     "title": "regexp_extract(html, '<title>(.*?)</title>', 1)",
-    "ascii": "regexp_matches({0}, '^[ -~]*$')",
 }
 
 #: One injected error by id: none, a character dropped, replaced, inserted, or two exchanged.
@@ -46,9 +45,6 @@ def fixtures(dialect: dict[str, str]) -> dict[str, str]:
     def words(x, n):
         return dialect["words"].format(x, n)
 
-    def ascii_only(inner: str) -> str:
-        return f"SELECT id, s FROM ({inner}) WHERE {dialect['ascii'].format('s')}"
-
     text = norm("text")
     name = "min(p_partkey) AS id, p_name AS s FROM part GROUP BY p_name"
     customer = "SELECT CAST(c_custkey AS BIGINT) AS id, concat(c_name, ' ', c_mktsegment) AS s FROM customer"
@@ -56,11 +52,11 @@ def fixtures(dialect: dict[str, str]) -> dict[str, str]:
     address = f"SELECT CAST(c_custkey AS BIGINT) AS id, concat(CAST(c_custkey % 1000 AS STRING), ' Main ', n_name, ' ', r_name, ' ', c_mktsegment) AS s FROM {nations} JOIN customer c ON c.c_nationkey = n.n_nationkey"
     first, second = "split_part(p_name, ' ', 1)", "split_part(p_name, ' ', 2)"
     made = {
-        "short_names": ascii_only(f"SELECT CAST(doc_id AS BIGINT) AS id, {words(text, 2)} AS s FROM documents"),
-        "mid_concat": ascii_only(f"SELECT CAST(doc_id AS BIGINT) AS id, concat(lang, ' ', source, ' ', {words(text, 5)}) AS s FROM documents"),
-        "wide_uniform": ascii_only(f"SELECT CAST(doc_id AS BIGINT) AS id, concat(lang, ' ', substring({text}, 1, CAST(n_chars % 64 AS INT))) AS s FROM documents"),
+        "short_names": f"SELECT CAST(doc_id AS BIGINT) AS id, {words(text, 2)} AS s FROM documents",
+        "mid_concat": f"SELECT CAST(doc_id AS BIGINT) AS id, concat(lang, ' ', source, ' ', {words(text, 5)}) AS s FROM documents",
+        "wide_uniform": f"SELECT CAST(doc_id AS BIGINT) AS id, concat(lang, ' ', substring({text}, 1, CAST(n_chars % 64 AS INT))) AS s FROM documents",
         "cust3": "SELECT CAST(c_custkey AS BIGINT) AS id, concat(c_name, ' ', c_mktsegment, ' ', n_name) AS s FROM customer JOIN nation ON c_nationkey = n_nationkey",
-        "page_titles": ascii_only(f"SELECT CAST(page_id AS BIGINT) AS id, {dialect['title']} AS s FROM pages"),
+        "page_titles": f"SELECT CAST(page_id AS BIGINT) AS id, {dialect['title']} AS s FROM pages",
         "page_urls": "SELECT CAST(page_id AS BIGINT) AS id, url AS s FROM pages",
         "part_types": "SELECT CAST(p_partkey AS BIGINT) AS id, concat(p_name, ' ', p_type) AS s FROM part",
         "part_names": f"SELECT CAST(id AS BIGINT) AS id, s FROM (SELECT {name})",
@@ -78,6 +74,8 @@ def fixtures(dialect: dict[str, str]) -> dict[str, str]:
     return made
 
 
+#: Fixtures whose strings may hold any character.
+ANY_TEXT = ("short_names", "mid_concat", "wide_uniform", "page_titles", "probe_set")
 TABLES = ("region", "nation", "customer", "supplier", "part", "documents", "pages", "benchmark", "conversations", "events")
 
 
