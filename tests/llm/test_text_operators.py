@@ -138,6 +138,18 @@ def test_looser_formats_are_added(spark, medium):
         assert not pii.added(t, [], model)
 
 
+def test_many_loose_formats_do_not_switch_off(spark):
+    rnd = random.Random(5)
+    n = lambda a: "".join(rnd.choice("23456789") for _ in range(a))
+    rows = []
+    for i in range(400):
+        rows.append((2 * i, f"note {n(3)} please call +1 ({n(3)}) {n(3)}-{n(4)} or write to al{n(2)}@host.com today"))
+        rows.append((2 * i + 1, f"note {n(3)} please call ({n(3)}) {n(3)}-{n(4)} or write to bo{n(2)} (at) host.com today"))
+    model = pii.fit(spark.createDataFrame(rows, "doc_id long, text string"))
+    kinds = {k for _, _, k in pii.added("please call (555) 234-5678 or write to ann (at) host.com today", [], model)}
+    assert kinds == {"phone", "email"}
+
+
 def test_redaction():
     t = "x a@b.cd, 10.0.0.1 y"
     assert pii.redact(t, pii.base_spans(t)) == "x [EMAIL], [IP] y"
