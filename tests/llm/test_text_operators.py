@@ -150,6 +150,13 @@ def test_many_loose_formats_do_not_switch_off(spark):
     assert kinds == {"phone", "email"}
 
 
+def test_examples_are_not_the_first_ones(spark):
+    rows = [(i, f"server {i} at 10.{i % 250}.7.{i % 199} is up") for i in range(2000)] + [(i, f"{'very ' * (i % 23)}please write to al{i}@host.com today") for i in range(2000, 2200)]
+    settings = pii.Settings(train_rows=2000)
+    a, b = (pii.fit(spark.createDataFrame(r, "doc_id long, text string").coalesce(1), settings) for r in (rows, rows[::-1]))
+    assert a.thresholds == b.thresholds and a.thresholds["email"] < 1
+
+
 def test_redaction():
     t = "x a@b.cd, 10.0.0.1 y"
     assert pii.redact(t, pii.base_spans(t)) == "x [EMAIL], [IP] y"
