@@ -189,6 +189,10 @@ class Codec:
         mark = MARK.encode()
         return [joined[a + lead : b] == (t or "").encode("utf-8", "surrogatepass").replace(mark, b" ") for t, a, b in zip(texts, stops, stops[1:])]
 
+    def round_trips(self, texts: list[str | None], ids: list[np.ndarray]) -> list[bool]:
+        """Whether each text's ids decode to the text; the marker in a text stands for a space."""
+        return [d == (t or "").replace(MARK, " ") for t, d in zip(texts, self.decode(ids))]
+
     def decode(self, ids: list[np.ndarray]) -> list[str]:
         return self.made.decode_batch([x.tolist() for x in ids], skip_special_tokens=False)
 
@@ -272,7 +276,7 @@ def model_bytes(path: str = MODEL_FILE, most: int = 64 << 20) -> bytes:
 
 
 def tokenize(docs: DataFrame, path: str = MODEL_FILE, threads: int = 1) -> DataFrame:
-    """doc_id, n_tokens, ids of each whole text, and whether the ids stand for exactly the text's bytes."""
+    """doc_id, n_tokens, ids of each whole text, and whether the ids decode to exactly the text."""
     shipped = Shipped(docs.sparkSession, model_bytes(path))
 
     def run(batches):
@@ -280,7 +284,7 @@ def tokenize(docs: DataFrame, path: str = MODEL_FILE, threads: int = 1) -> DataF
         for batch in pieces(batches, 1, BATCH_CHARS):
             own = batch.column(1).to_pylist()
             ids = codec.encode(own)
-            same = codec.faithful(own, ids)
+            same = codec.round_trips(own, ids)
             sizes = np.array([len(x) for x in ids], dtype=np.int64)
             flat = pa.array(np.concatenate([*ids, np.empty(0, np.int32)]), pa.int32())
             offsets = pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32))

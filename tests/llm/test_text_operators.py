@@ -247,6 +247,14 @@ def test_token_parity(spark, small, codec, library):
     assert codec.faithful(["a"], codec.encode(["b"])) == [False]
 
 
+def test_round_trip_runs_the_decoder(codec, monkeypatch):
+    texts = ["a b", None, "", "  x", "é▁日", "line\n"]
+    ids = codec.encode(texts)
+    assert codec.round_trips(texts, ids) == codec.faithful(texts, ids) == [True] * 6
+    monkeypatch.setattr(codec, "decode", lambda ids: ["other"] * len(ids))
+    assert not any(codec.round_trips(texts, ids))
+
+
 def test_long_text_in_segments(codec, library):
     text = "the cat  sat on a mat " * 60_000
     assert codec.encode([text])[0].tolist() == library.encode(text)
