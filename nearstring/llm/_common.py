@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import sys
 import types
 import uuid
@@ -21,7 +22,15 @@ __all__ = ["BROADCAST_ROWS", "HELD_OUT", "Shipped", "ascii_lower", "bounded_side
 HELD_OUT = 1
 
 
+#: Rows of one Arrow batch at most. Whole texts travel in them, and a batch is held by both the JVM and the worker.
+BATCH_ROWS = 1000
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """One given table. The session's Arrow batches are made as small as texts need; it is a setting of running sessions."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= BATCH_ROWS:
+        spark.conf.set(key, BATCH_ROWS)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -53,7 +62,20 @@ def pieces(batches: Iterator[pa.RecordBatch], at: int, most: int = PIECE_BYTES)
             total += n
         if batch.num_rows > start:
             yield batch.slice(start)
-    pa.default_memory_pool().release_unused()  # a worker lives on between tasks
+    give_back()
+
+
+def give_back() -> None:
+    """Return memory that is free inside this worker process, which lives on between tasks, to the system."""
+    pa.default_memory_pool().release_unused()
+    trim = worker_cache().get("trim")
+    if trim is None:
+        try:
+            trim = ctypes.CDLL(None).malloc_trim
+        except (OSError, AttributeError):  # another C library
+            trim = int
+        worker_cache()["trim"] = trim
+    trim(0)
 
 
 def worker_cache() -> dict:

@@ -33,8 +33,11 @@ from ._common import Shipped, pieces, table, worker_cache
 
 MODEL_FILE = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
-#: Characters encoded by one call, and of one segment of a long text.
+#: Characters encoded by one call, and of one segment of a long text; tokens decoded by one call.
 BATCH_CHARS = 500_000
+BATCH_TOKENS = 150_000
+#: Threads of the tokenizers library in each worker.
+THREADS = 2
 #: Piece types and model types of the file format.
 NORMAL, UNKNOWN, USER, BYTE = 1, 2, 4, 6
 UNIGRAM, BPE = 1, 2
@@ -154,23 +157,36 @@ class Codec:
         self.piece_bytes = np.frombuffer(b"".join(plain), dtype=np.uint8)
         self.piece_sizes = np.array([len(p) for p in plain], dtype=np.int64)
         self.piece_starts = np.cumsum(self.piece_sizes) - self.piece_sizes
+        first = np.array([p[0] if p else 0 for p in plain])
+        spelled = np.array([kind == BYTE for *_, kind in self.model.pieces])
+        self.inner = spelled & (first >= 0x80) & (first < 0xC0)  # later bytes of a character
+        self.marked = first == 0x20
         self.runs = {len(p): i for p, i in ids.items() if set(p) == {MARK}} if self.model.kind == BPE else {}
 
     def encode(self, texts: list[str | None]) -> list[np.ndarray]:
         """Token ids of each whole text; long texts go in segments cut at a space."""
-        out: list[np.ndarray] = []
-        for a, b in self._batches(texts):
-            parts, owner = [], []
-            for i in range(a, b):
-                for part in self._segments(texts[i] or ""):
-                    parts.append(part)
-                    owner.append(i - a)
-            found: list[list[np.ndarray]] = [[] for _ in range(b - a)]
+        found: list[list[np.ndarray]] = [[] for _ in texts]
+        parts, owner, size = [], [], 0
+
+        def flush() -> None:
             for i, e in zip(owner, self.made.encode_batch_fast(parts, add_special_tokens=False)):
                 found[i].append(np.array(e.ids, dtype=np.int32))
-            for i, ids in zip(range(a, b), found):
-                whole = ids[0] if len(ids) == 1 else np.concatenate([*ids, np.empty(0, np.int32)])
-                out.append(self._joined(whole) if len(self.runs) > 1 and self._may_run(texts[i]) else whole)
+            parts.clear()
+            owner.clear()
+
+        for i, text in enumerate(texts):
+            for part in self._segments(text or ""):
+                if parts and size + len(part) > BATCH_CHARS:
+                    flush()
+                    size = 0
+                parts.append(part)
+                owner.append(i)
+                size += len(part)
+        flush()
+        out = []
+        for text, ids in zip(texts, found):
+            whole = ids[0] if len(ids) == 1 else np.concatenate([*ids, np.empty(0, np.int32)])
+            out.append(self._joined(whole) if len(self.runs) > 1 and self._may_run(text) else whole)
         return out
 
     @staticmethod
@@ -194,18 +210,37 @@ class Codec:
         return [d == (t or "").replace(MARK, " ") for t, d in zip(texts, self.decode(ids))]
 
     def decode(self, ids: list[np.ndarray]) -> list[str]:
-        return self.made.decode_batch([x.tolist() for x in ids], skip_special_tokens=False)
-
-    @staticmethod
-    def _batches(texts: list[str | None]) -> Iterator[tuple[int, int]]:
-        start = size = 0
-        for i, t in enumerate(texts):
-            if size and size + len(t or "") > BATCH_CHARS:
-                yield start, i
-                start, size = i, 0
-            size += len(t or "")
-        if start < len(texts):
-            yield start, len(texts)
+        """The text of each row's ids; at most BATCH_TOKENS go to one call, long rows in parts."""
+        found: list[list[str]] = [[] for _ in ids]
+        parts, owner, size = [], [], 0
+
+        def flush() -> None:
+            for (i, lead), text in zip(owner, self.made.decode_batch(parts, skip_special_tokens=False)):
+                found[i].append(lead + text)
+            parts.clear()
+            owner.clear()
+
+        for i, own in enumerate(ids):
+            at = 0
+            while at < len(own):
+                if size >= BATCH_TOKENS:
+                    flush()
+                    size = 0
+                end = self._whole_end(own, at + max(1, BATCH_TOKENS - size))
+                # the decoder takes one leading space off each part, which is right for the first alone
+                lead = " " if at and self.model.prefix and self.marked[own[at]] else ""
+                parts.append(own[at:end].tolist())
+                owner.append((i, lead))
+                size += end - at
+                at = end
+        flush()
+        return ["".join(x) for x in found]
+
+    def _whole_end(self, own: np.ndarray, end: int) -> int:
+        """The first place from ``end`` on that is not inside a character spelled out in bytes."""
+        while end < len(own) and self.inner[own[end]]:
+            end += 1
+        return min(end, len(own))
 
     def _segments(self, text: str) -> Iterator[str]:
         if not text:
@@ -275,7 +310,7 @@ def model_bytes(path: str = MODEL_FILE, most: int = 64 << 20) -> bytes:
     return Path(path).read_bytes()
 
 
-def tokenize(docs: DataFrame, path: str = MODEL_FILE, threads: int = 1) -> DataFrame:
+def tokenize(docs: DataFrame, path: str = MODEL_FILE, threads: int = THREADS) -> DataFrame:
     """doc_id, n_tokens, ids of each whole text, and whether the ids decode to exactly the text."""
     shipped = Shipped(docs.sparkSession, model_bytes(path))
 
@@ -288,12 +323,13 @@ def tokenize(docs: DataFrame, path: str = MODEL_FILE, threads: int = 1) -> DataF
             sizes = np.array([len(x) for x in ids], dtype=np.int64)
             flat = pa.array(np.concatenate([*ids, np.empty(0, np.int32)]), pa.int32())
             offsets = pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32))
+            del own, ids
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes), pa.ListArray.from_arrays(offsets, flat), pa.array(same, pa.bool_())], names=["doc_id", "n_tokens", "ids", "round_trip"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, round_trip boolean")
 
 
-def detokenize(tokens: DataFrame, path: str = MODEL_FILE, threads: int = 1) -> DataFrame:
+def detokenize(tokens: DataFrame, path: str = MODEL_FILE, threads: int = THREADS) -> DataFrame:
     """doc_id and the text that each row's ids decode to; null ids give the empty string."""
     shipped = Shipped(tokens.sparkSession, model_bytes(path))
 
