@@ -139,7 +139,8 @@ def backend(model: Model):
     made.normalizer = normalizers.Sequence(steps)
     if model.kind == BPE:
         made.pre_tokenizer = pre_tokenizers.Split(MARK, "merged_with_next")
-    made.decoder = decoders.Sequence([decoders.Replace(MARK, " "), decoders.ByteFallback(), decoders.Fuse(), *([decoders.Strip(" ", 1, 0)] if model.prefix else [])])
+    # pieces are fused first, so that markers are replaced once in a text and not once in a piece
+    made.decoder = decoders.Sequence([decoders.ByteFallback(), decoders.Fuse(), decoders.Replace(MARK, " "), *([decoders.Strip(" ", 1, 0)] if model.prefix else [])])
     return made
 
 
@@ -151,6 +152,8 @@ class Codec:
         os.environ.setdefault("RAYON_NUM_THREADS", str(threads))
         self.model = parse(data)
         self.made = backend(self.model)
+        if not self.model.squeeze:  # the same steps on Python strings, without the library's offset tracking
+            self.made.normalizer = None
         ids = {p: i for i, (p, _, kind) in enumerate(self.model.pieces) if kind == NORMAL}
         self.space = ids.get(MARK)
         plain = [self._bytes_of(p, kind) for p, _, kind in self.model.pieces]
@@ -179,7 +182,7 @@ class Codec:
                 if parts and size + len(part) > BATCH_CHARS:
                     flush()
                     size = 0
-                parts.append(part)
+                parts.append(part if self.model.squeeze else (MARK if self.model.prefix else "") + part.replace(" ", MARK))
                 owner.append(i)
                 size += len(part)
         flush()
