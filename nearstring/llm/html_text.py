@@ -1,13 +1,18 @@
 """Main text of web pages by two passes of block rules.
 
 One scan cuts a page into blocks. The first pass decides each block by its own
-stop-word density, length and link density, with the page's structure as further
-evidence: blocks inside menus, headers, footers, sidebars, notices, adverts,
-forms or comments are out; inside an article element a low stop-word density
-leaves a block open instead of putting it out. The second pass gives every open
-block the label of its nearest decided neighbours; where these differ a block of
-fair density stays in and a short one goes out. Beyond the ends of an article
-counts as in, beyond the ends of the page as out.
+link density, stop-word density and length: blocks full of links are out, long
+blocks dense in stop words are in, and the rest is open. The second pass gives every
+open block the label of its nearest decided neighbours: those of its own kind
+(the same element under the same parent) before others, the nearer one where the two
+sides differ. At equal distance a block of fair density, a heading, and a short block
+that follows text stay in, other short ones go out; a long block that is poor in
+stop words needs text on both sides.
+
+The page's structure is further evidence where it has any: blocks inside menus,
+headers, footers, sidebars, notices, adverts, forms or comments are out in the
+first pass, and inside an article element neighbours are sought in that element
+alone, beyond whose ends counts as in. Beyond the ends of the page counts as out.
 
 Defined results: null and empty pages, and pages without any block that is kept,
 give the empty string. Character references are decoded, white space inside a
@@ -49,10 +54,11 @@ STOP_WORDS = frozenset(
 SHORT, LONG = 70, 120
 STOP_LOW, STOP_HIGH = 0.15, 0.20  # for lists of some 45 words a language
 LINKS = 0.2
-GOOD, BAD, FAIR, BRIEF = "good", "bad", "fair", "brief"
+GOOD, BAD, FAIR, BRIEF, POOR = "good", "bad", "fair", "brief", "poor"
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 
 NAME = re.compile(r"/?[A-Za-z][^\s/>]*+")
-REST = re.compile(r"""(?:[^>"']++|"[^"]*+"|'[^']*+')*+>""")
+UNQUOTED = re.compile(r"""[^>"']*+""")
 MARKED = re.compile(r"""\b(?:class|id|role|aria-label)\s*+=\s*+(?:"([^"]*+)"|'([^']*+)'|([^\s>"']++))""", re.I)
 HIDDEN = re.compile(r"""\shidden(?:\s|=|/|$)|display\s*:\s*none|aria-hidden\s*=\s*["']?true""", re.I)
 WORD = re.compile(r"[a-z0-9]+")
@@ -65,6 +71,7 @@ class Block:
     link_chars: int
     out: bool
     article: int  # running number of the article element it is in, 0: none
+    kind: tuple[int, str] = (0, "")  # running number of the parent element, own element
 
 
 class _Scan:
@@ -72,10 +79,10 @@ class _Scan:
         self.page, self.blocks = page, []
         self.parts: list[str] = []
         self.links: list[str] = []
-        self.open: list[tuple[str, str, int]] = []  # tag, "tag"/"words"/"comment"/"" evidence against it, article
+        self.open: list[tuple[str, str, int, int]] = []  # tag, "tag"/"words"/"comment"/"" evidence against it, article, running number
         self.link_depth = -1
-        self.articles = 0
-        self.unclosed = 0
+        self.articles = self.elements = 0
+        self.last_quote = {}
 
     def run(self) -> list[Block]:
         page, at = self.page, 0
@@ -107,14 +114,9 @@ class _Scan:
         if not name:
             self.text("<")
             return lt + 1
-        rest = REST.match(page, name.end()) if self.unclosed < 20 else None
-        if rest:
-            end = rest.end()
-        else:  # a quote that never closes: the tag ends at the next '>'
-            self.unclosed += 1
-            end = page.find(">", name.end()) + 1
-            if not end:
-                return len(page)
+        end = self.tag_end(name.end())
+        if not end:
+            return len(page)
         tag = name[0].lower()
         if tag[0] == "/":
             self.end_tag(tag[1:])
@@ -125,6 +127,24 @@ class _Scan:
         self.start_tag(tag, page[name.end() : end - 1])
         return end
 
+    def tag_end(self, at: int) -> int:
+        """Where a tag ends whose name ends here; 0 if nowhere. A '>' inside quotes is no end, unless a quote never closes: then the next '>' is."""
+        page, here = self.page, at
+        while True:
+            m = UNQUOTED.match(page, here)
+            here = m.end()
+            c = page[here : here + 1]
+            if c == ">":
+                return here + 1
+            if not c:
+                break
+            if c not in self.last_quote:
+                self.last_quote[c] = page.rfind(c)
+            if self.last_quote[c] <= here:
+                break
+            here = page.find(c, here + 1) + 1
+        return page.find(">", at) + 1
+
     def start_tag(self, tag: str, attributes: str) -> None:
         if tag == "br":
             self.text(" ")
@@ -141,7 +161,8 @@ class _Scan:
         if tag in CONTENT_TAGS and not article:
             self.articles += 1
             article = self.articles
-        self.open.append((tag, self.evidence(tag, attributes, article), article))
+        self.elements += 1
+        self.open.append((tag, self.evidence(tag, attributes, article), article, self.elements))
 
     def evidence(self, tag: str, attributes: str, article: int) -> str:
         if tag in OUT_TAGS or tag == "header" and not article:
@@ -185,13 +206,14 @@ class _Scan:
         if text:
             links = len(_plain("".join(self.links))) if self.links else 0
             out = False
-            for tag, why, _ in self.open:
+            for tag, why, *_ in self.open:
                 if tag in CONTENT_TAGS and out == "words":
                     out = False  # an article inside a box with a misleading name
                 out = why if why in ("tag", "comment") or why and not out else out
                 if out in ("tag", "comment"):
                     break
-            self.blocks.append(Block(text, links, bool(out), self.open[-1][2] if self.open else 0))
+            kind = (self.open[-2][3] if len(self.open) > 1 else 0, self.open[-1][0]) if self.open else (0, "")
+            self.blocks.append(Block(text, links, bool(out), self.open[-1][2] if self.open else 0, kind))
         self.parts, self.links = [], []
 
 
@@ -212,29 +234,57 @@ def own_label(b: Block) -> str:
     density = sum(w in STOP_WORDS for w in words) / max(1, len(words))
     if density >= STOP_HIGH and n > LONG:
         return GOOD
-    return FAIR if density >= STOP_LOW or b.article else BAD
+    return FAIR if density >= STOP_LOW or b.article else POOR
+
+
+def _nearest(blocks: list[Block], first: list[str], order: range) -> tuple[list, list]:
+    """For each block the label and place of the last decided block before it in this order: of any kind, and of its own kind."""
+    near, same = [None] * len(blocks), [None] * len(blocks)
+    last, by_kind, article = None, {}, 0
+    for i in order:
+        b = blocks[i]
+        if b.article != article:
+            article = b.article
+            if article:
+                last = None
+        near[i], same[i] = last, by_kind.get(b.kind)
+        if first[i] in (GOOD, BAD) and not (b.article and b.out):
+            # boxes put out inside an article say nothing about the article around them
+            last = by_kind[b.kind] = (first[i], i)
+    return near, same
+
+
+def _open_label(i: int, b: Block, label: str, before, after, strict: bool) -> bool:
+    """Whether an open block is in, by the decided neighbours (label, place) found on either side; None: the page's end."""
+    x, y = before[0] if before else BAD, after[0] if after else BAD
+    if x == y:
+        return x == GOOD
+    if label == POOR or strict:
+        return False
+    there = (i - before[1] if before else 1 << 30, after[1] - i if after else 1 << 30)
+    if there[0] != there[1]:
+        return (x if there[0] < there[1] else y) == GOOD
+    return label == FAIR or b.kind[1] in HEADINGS or x == GOOD
 
 
 def kept(blocks: list[Block]) -> list[bool]:
-    """Second pass: open blocks take the label of the nearest decided blocks on both sides, within their article if they are in one."""
+    """Second pass: open blocks take the label of their nearest decided neighbours."""
     first = [own_label(b) for b in blocks]
-
-    def nearest(order: range) -> list[str]:
-        found, last, article = {}, None, None
-        for i in order:
-            b = blocks[i]
-            if b.article != article:
-                article, last = b.article, None if b.article else last
-            found[i] = last or (GOOD if b.article else BAD)
-            if first[i] in (GOOD, BAD):
-                # boxes put out inside an article say nothing about the article around them
-                last = last if b.article and b.out else first[i]
-        return [found[i] for i in range(len(blocks))]
-
-    before, after = nearest(range(len(blocks))), nearest(range(len(blocks) - 1, -1, -1))
+    before, before_same = _nearest(blocks, first, range(len(blocks)))
+    after, after_same = _nearest(blocks, first, range(len(blocks) - 1, -1, -1))
+    structured = any(b.article for b in blocks)
     out = []
-    for label, x, y in zip(first, before, after):
-        out.append(label == GOOD or label == FAIR and GOOD in (x, y) or label == BRIEF and x == y == GOOD)
+    for i, (b, label) in enumerate(zip(blocks, first)):
+        if label in (GOOD, BAD):
+            out.append(label == GOOD)
+        elif b.article:
+            x, y = (p[0] if p else GOOD for p in (before[i], after[i]))
+            out.append(GOOD in (x, y) if label == FAIR else x == y == GOOD)
+        elif before_same[i] or after_same[i]:  # its own kind decides; a side without any agrees with the other
+            one, two = before_same[i], after_same[i]
+            out.append(_open_label(i, b, label, one, two, structured) if one and two else (one or two)[0] == GOOD)
+        else:
+            out.append(_open_label(i, b, label, before[i], after[i], structured))
     return out
 
 
