@@ -9,8 +9,8 @@ hit over exactly the words it covers. Items of fewer than SPAN words are one
 window, joined by the hash of all their words.
 
 Defined results: null and empty texts have no words and no hits, items without
-words never match. Each input row gives one output row; rows that repeat a
-doc_id each show the hits of all of them, a null doc_id is an id like any other,
+words never match. Each input row gives one output row with the hits of its own
+text, also where rows repeat a doc_id; a null doc_id is an id like any other,
 a null item_id counts for no item. Empty tables: no documents, no rows; no
 items, no hits. Extra columns are ignored.
 """
@@ -28,12 +28,18 @@ WINDOW = SPAN - GRAM + 1
 NO_WORD = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 #: Rows of one long each up to which a side is broadcast (about 32 MB); beyond it is shuffled.
 BROADCAST_ROWS = 1_000_000
+#: Bytes of windows as text up to which these are.
+BROADCAST_BYTES = 16 << 20
 
 
 def words(text: Column) -> Column:
     return F.array_remove(F.split(ascii_lower(F.coalesce(text, F.lit(""))), NO_WORD), "")
 
 
+def _text_key() -> Column:
+    return F.xxhash64("text")
+
+
 def _runs(length: int, make) -> Column:
     """An array of make(position from 0) for each run of so many words."""
     n = F.size("words") - F.lit(length)
@@ -65,7 +71,7 @@ def _windows(rows: DataFrame, length: int) -> DataFrame:
 
 
 def hits(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """(doc_id, pos, length, item_id): each place of a document where a window of an item begins."""
+    """(doc_id, text_key, pos, length, item_id): each place of a text where a window of an item begins; text_key tells texts of one doc_id apart."""
     items = items.select("item_id", words(F.col("text")).alias("words")).where(F.size("words") > 0)
     size = F.least(F.size("words"), F.lit(SPAN))
     lengths = sorted(r[0] for r in items.select(size.alias("n")).where(F.col("n") < SPAN).distinct().collect())  # at most nine
@@ -83,12 +89,12 @@ def hits(docs: DataFrame, items: DataFrame) -> DataFrame:
     touched = save(touched, "touched")
     near = F.broadcast(touched) if touched.count() <= BROADCAST_ROWS else touched
     again = docs.select("doc_id", "text").join(near, F.col("doc_id").eqNullSafe(F.col("hit_id")), "left_semi")
-    again = again.select("doc_id", words(F.col("text")).alias("words"))
+    again = again.select("doc_id", _text_key().alias("text_key"), words(F.col("text")).alias("words"))
     places = _windows(again, SPAN)
     for n in lengths:
         places = places.unionByName(_windows(again, n))
-    small = own.count() <= BROADCAST_ROWS // 8  # windows as text are larger than longs
-    return places.join(F.broadcast(own) if small else own, ["window", "length"]).select("doc_id", "pos", "length", "item_id")
+    size = own.agg(F.coalesce(F.sum(F.octet_length("window") + 24), F.lit(0))).first()[0]
+    return places.join(F.broadcast(own) if size <= BROADCAST_BYTES else own, ["window", "length"]).select("doc_id", "text_key", "pos", "length", "item_id")
 
 
 def covered(spans: Column) -> Column:
@@ -104,9 +110,9 @@ def covered(spans: Column) -> Column:
 
 def decontaminate(docs: DataFrame, items: DataFrame) -> DataFrame:
     """One row of counts and the digest of the items found for each row of docs."""
-    spans = hits(docs, items).groupBy(F.col("doc_id").alias("hit_id")).agg(covered(F.collect_set(F.struct("pos", "length"))).alias("n_hit"), F.array_sort(F.collect_set(F.col("item_id").cast("string"))).alias("items"))
-    every = docs.select("doc_id", F.size(words(F.col("text"))).cast("long").alias("n_words"))
-    joined = every.join(spans, F.col("doc_id").eqNullSafe(F.col("hit_id")), "left")
+    spans = hits(docs, items).groupBy(F.col("doc_id").alias("hit_id"), F.col("text_key").alias("hit_key")).agg(covered(F.collect_set(F.struct("pos", "length"))).alias("n_hit"), F.array_sort(F.collect_set(F.col("item_id").cast("string"))).alias("items"))
+    every = docs.select("doc_id", _text_key().alias("text_key"), F.size(words(F.col("text"))).cast("long").alias("n_words"))
+    joined = every.join(spans, F.col("doc_id").eqNullSafe(F.col("hit_id")) & (F.col("text_key") == F.col("hit_key")), "left")
     items_found = F.coalesce("items", F.expr("cast(array() as array<string>)"))
     n_hit = F.coalesce("n_hit", F.lit(0)).cast("long")
     return joined.select("doc_id", "n_words", n_hit.alias("n_hit"), F.size(items_found).cast("long").alias("n_items"), F.sha2(F.concat_ws(",", items_found), 256).alias("items_sha256"), (n_hit > 0).alias("contaminated"))

@@ -206,9 +206,10 @@ def near_duplicates(vectors: DataFrame, settings: Settings = Settings()) -> Data
     roots = components(found.where("b is not null").select("a", "b"))
     named = classes.select("key", "rep", "many").join(counts, "rep", "left").join(roots.withColumnRenamed("node", "rep"), "rep", "left")
     named = named.select(F.col("key").alias("class"), (F.coalesce("n", F.lit(0)) + F.col("many") - 1).alias("n_links"), F.coalesce("root", "rep").alias("component_id"))
-    every = rows.select("vec_id", F.when(F.col("vec_id").isNotNull(), F.col("key")).alias("key")).join(named, F.col("key") == F.col("class"), "left")
-    component = F.coalesce("component_id", "vec_id")
-    return every.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), F.coalesce(component == F.col("vec_id"), F.lit(True)).alias("kept"))
+    linked = able.select("vec_id", "key").join(named, F.col("key") == F.col("class"))
+    linked = linked.select("vec_id", F.col("n_links").cast("long").alias("n_links"), "component_id", (F.col("component_id") == F.col("vec_id")).alias("kept"))
+    alone = rows.where("key is null or vec_id is null")  # apart, as null keys would all go to one task of the join
+    return linked.unionByName(alone.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept")))
 
 
 def op9_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

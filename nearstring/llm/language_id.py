@@ -15,12 +15,12 @@ rows every text is ``und``. Columns beyond the named ones are ignored.
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ._common import Shipped, discard, fraction_for, hash_share, held_out, pieces, save, table, worker_cache
@@ -35,7 +35,9 @@ class Settings:
     ``train_docs``: bound on the sampled training rows of each language.
     ``grams``: bound on the n-grams kept for each language, most frequent first.
     ``share``: an n-gram belongs to a language if its relative frequency there is
-    at least this share of its highest relative frequency anywhere."""
+    at least this share of its highest relative frequency anywhere.
+    ``rows_per_gram``: filter rows for each n-gram of the largest language, as far as
+    ``most_bytes`` allow; fuller filters are corrected for, and stay right."""
 
     orders: tuple[int, ...] = (3, 4)
     languages: int = 1024
@@ -44,7 +46,8 @@ class Settings:
     share: float = 0.3
     least_docs: int = 2
     hashes: int = 3
-    rows_per_gram: int = 8
+    rows_per_gram: int = 32
+    most_bytes: int = 128 << 20
     chunk_chars: int = 300_000
 
 
@@ -131,14 +134,26 @@ def _positions(h: np.ndarray, rows: int, hashes: int) -> list[np.ndarray]:
     return [((h + np.uint64(i) * step) & np.uint64(rows - 1)).astype(np.int64) for i in range(hashes)]
 
 
-def build(languages: list[str], grams: list[np.ndarray], settings: Settings) -> Model:
-    total = max(1, sum(map(len, grams)))
-    rows = 1 << max(10, (settings.rows_per_gram * total - 1).bit_length())
-    slices = np.zeros((rows, (len(languages) + 63) // 64 or 1), dtype=np.uint64)
+def build(languages: list[str], grams: Iterable[np.ndarray], settings: Settings, most: int | None = None) -> Model:
+    """A model from the n-grams of each language in turn; ``most``: of the language that has most, if known.
+
+    A language's bits form a Bloom filter of their own, so the rows follow the largest
+    language, not all of them together, and more languages only widen the rows."""
+    if most is None:
+        grams = list(grams)
+        most = max(map(len, grams), default=0)
+    width = (len(languages) + 63) // 64 or 1
+    rows = 1 << max(10, (settings.rows_per_gram * max(1, most) - 1).bit_length())
+    while rows > 1024 and rows * width * 8 > settings.most_bytes:
+        rows //= 2
+    slices = np.zeros((rows, width), dtype=np.uint64)
+    fill = np.zeros(len(languages))
     for k, g in enumerate(grams):
+        bits = np.zeros(rows, dtype=bool)
         for at in _positions(g, rows, settings.hashes):
-            slices[at, k // 64] |= np.uint64(1) << np.uint64(k % 64)
-    fill = np.array([((slices[:, k // 64] >> np.uint64(k % 64)) & np.uint64(1)).mean() for k in range(len(languages))])
+            bits[at] = True
+        slices[bits, k // 64] |= np.uint64(1) << np.uint64(k % 64)
+        fill[k] = bits.mean()
     return Model(languages, slices, fill**settings.hashes, settings)
 
 
@@ -162,14 +177,22 @@ def fit(docs: DataFrame, settings: Settings = Settings()) -> Model:
     rates = counts.join(F.broadcast(sums), "lang").withColumn("rate", F.col("uses") / F.col("all_uses"))
     best = rates.groupBy("gram").agg(F.max("rate").alias("best"))
     chosen = rates.where(F.col("docs") >= F.least(F.lit(settings.least_docs), F.lit(min(sizes.values())))).join(best, "gram").where(F.col("rate") >= settings.share * F.col("best"))
-    chosen = save(chosen.select("lang", "gram", "uses"), "grams")
+    leading = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("uses"), "gram"))
+    chosen = save(chosen.withColumn("rank", leading).where(F.col("rank") <= settings.grams).select("lang", "gram"), "grams")
     discard(counts)
-    grams = []
-    for name in languages:  # a bounded top list of each learned language
-        top = chosen.where(F.col("lang") == name).orderBy(F.desc("uses"), "gram").limit(settings.grams).select("gram").toPandas()
-        grams.append(top["gram"].to_numpy(np.int64).view(np.uint64))
+    most = chosen.groupBy("lang").count().agg(F.max("count")).first()[0] or 0
+    model = build(languages, _lists(chosen, languages), settings, most)
     discard(chosen)
-    return build(languages, grams, settings)
+    return model
+
+
+def _lists(chosen: DataFrame, languages: list[str], at_once: int = 32) -> Iterator[np.ndarray]:
+    """The n-grams of each language, a few languages at a time."""
+    for a in range(0, len(languages), at_once):
+        part = chosen.where(F.col("lang").isin(languages[a : a + at_once])).toPandas()
+        by = dict(iter(part.groupby("lang")["gram"]))
+        for name in languages[a : a + at_once]:
+            yield by[name].to_numpy(np.int64).view(np.uint64) if name in by else np.empty(0, np.uint64)
 
 
 def classify(model: Model, texts: list[str | None]) -> tuple[list[str], np.ndarray]:

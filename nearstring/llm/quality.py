@@ -65,7 +65,12 @@ def statistics(text: str | None) -> list[float]:
     lines = t.split("\n")
     filled = [x for x in lines if x]
     marks = len(MARKS.findall(t))
-    trigrams = codes[:-2] * 1_000_003 + codes[1:-1] * 1009 + codes[2:] if m > 2 else codes[:0]
+    trigrams = codes[:0]
+    if m > 2:  # one number for each different run of three words
+        pairs = codes[:-2] * len(ids) + codes[1:-1]
+        if len(ids) >= 1 << 20:
+            pairs = np.unique(pairs, return_inverse=True)[1]
+        trigrams = pairs * len(ids) + codes[2:]
     return [
         np.log1p(m), np.log1p(n), sizes.mean(), sizes.std(), sum(map(str.isupper, words)) / m, marks / n * 10, len(DIGITS.findall(t)) / n * 10,
         len(RUNS.findall(t)) / m, len(ids) / m, uses.max() / m, float((codes[1:] == codes[:-1]).mean()) if m > 1 else 0.0,
