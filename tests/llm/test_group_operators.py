@@ -139,7 +139,7 @@ def test_contamination_cases(spark):
     b = spark.createDataFrame([r + ("z",) for r in items], "item_id long, text string, window string")
     d = spark.createDataFrame([r + ("z",) for r in docs], "doc_id long, text string, words string")
     found = sorted(((r.doc_id, r.n_words, r.n_hit, r.n_items, r.contaminated) for r in decontaminate.decontaminate(d, b).collect()), key=repr)
-    assert found == sorted([(1, 17, 15, 1, True), (2, 16, 0, 0, False), (3, 5, 4, 1, True), (4, 0, 0, 0, False), (5, 10, 10, 1, True), (6, 20, 20, 1, True), (6, 1, 20, 1, True), (None, 10, 10, 1, True)], key=repr)
+    assert found == sorted([(1, 17, 15, 1, True), (2, 16, 0, 0, False), (3, 5, 4, 1, True), (4, 0, 0, 0, False), (5, 10, 10, 1, True), (6, 20, 20, 1, True), (6, 1, 0, 0, False), (None, 10, 10, 1, True)], key=repr)
     assert {r.n_hit for r in decontaminate.decontaminate(d, b.limit(0)).collect()} == {0}
     assert decontaminate.decontaminate(d.limit(0), b).count() == 0
 
@@ -221,6 +221,76 @@ def test_passages_behind_partial_owners(spark):
     assert all(r.end - r.start >= 60 for r in found if r.doc_id < 300)
 
 
+def test_passages_behind_many_partial_owners(spark):
+    """Ten early documents hold pieces of a passage that two later ones have whole."""
+    rng = np.random.default_rng(12)
+    fresh = lambda n: [f"m{x}" for x in rng.integers(0, 10**9, n)]
+    passage = fresh(80)
+    docs = [(i, " ".join(fresh(30) + passage[7 * i : 7 * i + 16] + fresh(30))) for i in range(10)] + [(i, " ".join(fresh(40) + passage + fresh(40))) for i in (1000, 1001)]
+    found = passages.shared_passages(spark.createDataFrame(docs, "doc_id long, text string")).collect()
+    assert {(r.doc_id, r.other_id, r.end - r.start) for r in found} == {(1001, 1000, 80)}
+
+
+def test_passages_against_all_pairs(spark):
+    """Every pair's exact passages by brute force: all sharers are connected over the passage, with right offsets."""
+    rng = np.random.default_rng(13)
+    fresh = lambda n: [f"b{x}" for x in rng.integers(0, 10**9, n)]
+    pool = [fresh(int(n)) for n in rng.integers(50, 130, 25)]
+    texts = {}
+    for i in range(150):
+        own = fresh(int(rng.integers(0, 30)))
+        for _ in range(int(rng.integers(0, 4))):
+            p = pool[int(rng.integers(0, len(pool)))]
+            a = int(rng.integers(0, 20)) * int(rng.integers(0, 2))
+            own += p[a : len(p) - int(rng.integers(0, 20)) * int(rng.integers(0, 2))] + fresh(int(rng.integers(1, 30)))
+        texts[i] = own
+    found = passages.shared_passages(spark.createDataFrame([(i, " ".join(t)) for i, t in texts.items()], "doc_id long, text string")).collect()
+    between = defaultdict(list)
+    for r in found:
+        assert r.other_id < r.doc_id and r.identity >= 0.8 and min(r.end - r.start, r.other_end - r.other_start) >= 50
+        between[r.doc_id, r.other_id].append(r)
+    holders = defaultdict(list)
+    for i, t in texts.items():
+        for p in range(len(t) - 49):
+            holders[tuple(t[p : p + 50])].append((i, p))
+    groups_ = [h for h in holders.values() if len({i for i, _ in h}) > 1]
+    assert len(groups_) > 300
+    for places in groups_:  # all holders of a run are connected by passages that cover it on both sides
+        met = [(i, j) for i, a in places for j, b in places if any(r.start <= a and a + 50 <= r.end and r.other_start <= b and b + 50 <= r.other_end for r in between.get((i, j), ()))]
+        roots = groups(sorted({i for i, _ in places}), met)
+        assert len(set(roots.values())) == 1
+
+
+@pytest.mark.parametrize("identity, least", [(0.95, 0.97), (0.9, 0.95), (0.85, 0.8)])
+def test_recall_of_inexact_passages(spark, identity, least):
+    rng = np.random.default_rng(14)
+    fresh = lambda n: [f"i{x}" for x in rng.integers(0, 10**9, n)]
+    docs = []
+    for i in range(0, 400, 2):
+        passage = fresh(100)
+        changed = [w if rng.random() < identity else fresh(1)[0] for w in passage]
+        docs += [(i, " ".join(fresh(40) + passage + fresh(40))), (i + 1, " ".join(fresh(40) + changed + fresh(40)))]
+    found = passages.shared_passages(spark.createDataFrame(docs, "doc_id long, text string")).collect()
+    assert all(r.other_id == r.doc_id - 1 for r in found)
+    assert len({r.doc_id for r in found}) / 200 >= least
+
+
+def test_passages_of_repeated_ids(spark):
+    long = [f"r{i}" for i in range(300)]
+    docs = [(2, " ".join(long)), (2, "hi there"), (3, " ".join(long[20:200])), (3, " ".join(long[20:200])), (3, " ".join(long[100:180])), (4, " ".join(long)), (None, " ".join(long))]
+    found = passages.shared_passages(spark.createDataFrame([(*r, "z") for r in docs], "doc_id long, text string, run string")).collect()
+    assert {(r.doc_id, r.other_id) for r in found} <= {(3, 2), (4, 2), (4, 3)} and {r.doc_id for r in found} | {r.other_id for r in found} == {2, 3, 4}
+
+
+def test_long_chains_are_cut_without_recursion():
+    xs = np.arange(1300) * 20
+    a = np.arange(27_000, dtype=np.uint32)
+    b = a + np.uint32(1 << 20)
+    for k in range(passages.K):
+        b[xs + k] = a[xs + k]
+    assert passages.align(a, b, xs, xs, passages.Settings()) == []
+
+
 def best_chain(x, y, s):
     """Quadratic chaining with the same rules."""
     f = []

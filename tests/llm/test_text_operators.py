@@ -2,6 +2,7 @@
 
 import random
 import re
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -33,6 +34,20 @@ def test_filters_hold_every_gram():
     assert model.false_rate.max() < 0.05
 
 
+def test_a_hundred_languages(spark):
+    rng = np.random.default_rng(4)
+    names = [f"l{i:03}" for i in range(100)]
+    model = language_id.build(names, [rng.integers(0, 2**63, 60_000).astype(np.uint64) for _ in names], language_id.Settings())
+    assert model.slices.nbytes <= 64 << 20 and model.false_rate.max() < 0.01
+    wide = language_id.build([f"l{i}" for i in range(1024)], [rng.integers(0, 2**63, 300).astype(np.uint64) for _ in range(1024)], language_id.Settings(most_bytes=1 << 20))
+    assert wide.slices.nbytes <= 1 << 20
+    letters = [chr(0x4E00 + i) for i in range(4000)]
+    rows = [(i, " ".join("".join(letters[(i % 100) * 40 + int(x)] for x in rng.integers(0, 40, 5)) for _ in range(30)), names[i % 100]) for i in range(1500)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    found = language_id.predict(docs, language_id.fit(docs)).join(docs, "doc_id").where("held_out").agg(F.avg((F.col("lang") == F.col("lang_pred")).cast("int"))).first()[0]
+    assert found > 0.9
+
+
 def test_letters():
     assert [language_id.has_letter(t) for t in ("½ ²", "½ a", "", "12 _!", "é", "日")] == [False, True, False, False, True, True]
 
@@ -85,6 +100,13 @@ def test_random_features_approach_the_kernel():
     assert np.abs(z @ z.T - kernel).max() < 0.05
 
 
+def test_trigrams_of_long_texts():
+    words = [f"w{i}" for i in range(3000)]
+    at = quality.NAMES.index("repeat_halves")
+    assert quality.statistics(" ".join(words))[at] == 0
+    assert quality.statistics(" ".join(words * 2))[at] == pytest.approx(1 - 3000 / 5998, abs=1e-3)
+
+
 def test_quality_odd_cases(odd, no_docs, spark):
     labels = spark.createDataFrame([(1, 1, 0), (2, 0, 0), (3, None, 0), (None, 1, 0), (5, 1, 1), (7, 1, 0)], "doc_id long, quality int, toxic int")
     model = quality.fit(odd, labels)
@@ -150,6 +172,45 @@ def test_many_loose_formats_do_not_switch_off(spark):
     assert kinds == {"phone", "email"}
 
 
+def loose(rnd, kind):
+    n = lambda a: "".join(rnd.choice("23456789") for _ in range(a))
+    return {"phone": f"({n(3)}) {n(3)}-{n(4)}", "dots": f"{n(3)}.{n(3)}.{n(4)}", "email": f"al{n(2)} (at) host{n(1)} (dot) com", "bracket": f"bo.{n(2)}[at]mail{n(1)}.org", "ip": f"10[.]{n(2)}[.]{n(2)}[.]{n(1)}"}[kind]
+
+
+@pytest.mark.parametrize("planted", [0, 40, 400, 2000])
+def test_planted_loose_formats(spark, medium, planted):
+    """However many a corpus holds, others in held-out texts are found, and numbers that are none are left alone."""
+    kinds, lead = ("phone", "dots", "email", "bracket", "ip"), {"p": "please call ", "d": "phone ", "e": "write to ", "b": "mail ", "i": "the server at "}
+    docs = spark.read.parquet(f"{medium}/documents.parquet").select("doc_id", "text")
+    texts = [r.text for r in docs.where("text is not null").orderBy("doc_id").collect()]
+
+    def hosted(rnd, what, announced):
+        t = rnd.choice(texts)[:400].split(" ")
+        i = rnd.randrange(len(t) + 1)
+        return " ".join(t[:i] + [announced + what] + t[i:])
+
+    rnd = random.Random(planted)
+    rows = []
+    for i in range(planted):
+        kind = rnd.choice(kinds)
+        rows.append((10_000_000 + i, hosted(rnd, loose(rnd, kind), lead[kind[0]] * rnd.randint(0, 1))))
+    model = pii.fit(docs.union(spark.createDataFrame(rows, "doc_id long, text string")) if rows else docs)
+    rnd = random.Random(77)
+    for kind in kinds:
+        found = 0
+        for _ in range(100):
+            what = loose(rnd, kind)
+            t = hosted(rnd, what, lead[kind[0]] * rnd.randint(0, 1))
+            at = t.index(what)
+            base = pii.base_spans(t)
+            found += any(a <= at + 3 and b >= at + len(what) - 3 for a, b, _ in base + pii.added(t, base, model))
+        assert found >= 90, kind
+    n = rnd.randint
+    none = [f"on {n(1900, 2030)}-{n(1, 12):02d}-{n(1, 28):02d} at noon" for _ in range(100)] + [f"version {n(1, 9)}.{n(0, 20)}.{n(0, 9)} of {n(1990, 2030)}" for _ in range(100)] + [f"pages {n(1, 99)}-{n(100, 300)}" for _ in range(100)]
+    assert sum(bool(pii.added(t, [], model)) for t in none) <= 6
+    assert sum(len(pii.added(t, pii.base_spans(t), model)) for t in texts) <= 10
+
+
 def test_examples_are_not_the_first_ones(spark):
     rows = [(i, f"server {i} at 10.{i % 250}.7.{i % 199} is up") for i in range(2000)] + [(i, f"{'very ' * (i % 23)}please write to al{i}@host.com today") for i in range(2000, 2200)]
     settings = pii.Settings(train_rows=2000)
@@ -208,18 +269,56 @@ def test_page_oddities():
     html_text.main_text('<a "' * 50_000)
 
 
-def test_pages_query(spark, small):
+def article(page):
     import html
 
+    body = page.split("<article>")[1].split("</article>")[0]
+    blocks = (" ".join(html.unescape(re.sub("<[^>]*>", " ", b)).split()) for b in re.split("</?(?:p|h1)>", body))
+    return "\n".join(b for b in blocks if b)
+
+
+def test_pages_query(spark, small):
     pages = {r.page_id: r.html for r in spark.read.parquet(f"{small}/pages.parquet").collect()}
     for r in html_text.op2_html_text(spark, small).collect():
-        body = pages[r.page_id].split("<article>")[1].split("</article>")[0]
-        blocks = (" ".join(html.unescape(re.sub("<[^>]*>", " ", b)).split()) for b in re.split("</?(?:p|h1)>", body))
-        assert r.text == "\n".join(b for b in blocks if b) and r.n_chars == len(r.text)
+        assert r.text == article(pages[r.page_id]) and r.n_chars == len(r.text)
     empty = spark.createDataFrame([], "page_id long, url string, html string, text string")
     assert html_text.extract(empty).count() == 0
 
 
+def block_scores(pages):
+    """Precision and recall of blocks on pages without article elements and class names."""
+    both = made = wanted = 0
+    for page in pages:
+        bare = re.sub(r' class="[^"]*"', "", re.sub("</?article>", "", page))
+        found, want = (Counter(x.split("\n")) for x in (html_text.main_text(bare), article(page)))
+        both, made, wanted = both + sum((found & want).values()), made + sum(found.values()), wanted + sum(want.values())
+    return both / max(1, made), both / wanted
+
+
+def test_text_statistics_decide_bare_pages(spark, medium, monkeypatch):
+    pages = [r.html for r in spark.read.parquet(f"{medium}/pages.parquet").collect()]
+    precision, recall = block_scores(pages)
+    assert precision > 0.97 and recall > 0.88
+    monkeypatch.setattr(html_text, "STOP_WORDS", frozenset())
+    assert block_scores(pages)[1] < 0.3
+
+
+def test_open_blocks_follow_their_neighbours():
+    long = "this is the text that we have for you and it is as long as it has to be so that all of the rules would take it in as text of the page"
+    links = "".join(f'<li><a href="/{i}">one link of many</a></li>' for i in range(4))
+    page = f"<ul>{links}</ul><div>Buy it now.</div><h2>Title</h2><p>{long}</p><p>Short.</p><p>{long}</p><p>End.</p><div>© someone</div>"
+    assert html_text.main_text(page) == f"Title\n{long}\nShort.\n{long}\nEnd."
+    poor = "zug " * 40
+    assert poor.strip() in html_text.main_text(f"<p>{long}</p><p>{poor}</p><p>{long}</p>") and poor.strip() not in html_text.main_text(f"<p>{poor}</p><ul>{links}</ul>")
+
+
+def test_page_rows(spark):
+    rows = [(1, "u", None, "x"), (1, "u", None, "x"), (None, None, "<article><p>a</p></article>", "y"), (3, "v", "", None)]
+    found = html_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string, text string")).collect()
+    assert sorted((str(r.page_id), r.url, r.text, r.n_chars) for r in found if r.page_id) == [("1", "u", "", 0), ("1", "u", "", 0), ("3", "v", "", 0)]
+    assert [(r.url, r.text) for r in found if r.page_id is None] == [(None, "a")]
+
+
 # --- tokens
 
 
@@ -255,6 +354,17 @@ def test_round_trip_runs_the_decoder(codec, monkeypatch):
     assert not any(codec.round_trips(texts, ids))
 
 
+def test_decoding_in_parts(codec, monkeypatch):
+    rnd = random.Random(2)
+    bits = ["a", "the", " ", "  ", "\n", "é", "日", "😀", "\x00", " of"]
+    texts = ["".join(rnd.choice(bits) for _ in range(rnd.randint(0, 60))) for _ in range(1000)]
+    ids = codec.encode(texts)
+    monkeypatch.setattr(sentencepiece_tokens, "BATCH_TOKENS", 7)
+    monkeypatch.setattr(sentencepiece_tokens, "BATCH_CHARS", 40)
+    assert codec.decode(ids) == texts
+    assert [x.tolist() for x in codec.encode(texts)] == [x.tolist() for x in ids]
+
+
 def test_long_text_in_segments(codec, library):
     text = "the cat  sat on a mat " * 60_000
     assert codec.encode([text])[0].tolist() == library.encode(text)
