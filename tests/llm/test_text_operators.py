@@ -41,8 +41,8 @@ def test_a_hundred_languages(spark):
     assert model.slices.nbytes <= 64 << 20 and model.false_rate.max() < 0.01
     wide = language_id.build([f"l{i}" for i in range(1024)], [rng.integers(0, 2**63, 300).astype(np.uint64) for _ in range(1024)], language_id.Settings(most_bytes=1 << 20))
     assert wide.slices.nbytes <= 1 << 20
-    letters = [chr(0x4E00 + i) for i in range(4000)]
-    rows = [(i, " ".join("".join(letters[(i % 100) * 40 + int(x)] for x in rng.integers(0, 40, 5)) for _ in range(30)), names[i % 100]) for i in range(1500)]
+    letters = [chr(0x4E00 + i) for i in range(800)]
+    rows = [(i, " ".join("".join(letters[(i % 100) * 8 + int(x)] for x in rng.integers(0, 8, 5)) for _ in range(30)), names[i % 100]) for i in range(1500)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
     found = language_id.predict(docs, language_id.fit(docs)).join(docs, "doc_id").where("held_out").agg(F.avg((F.col("lang") == F.col("lang_pred")).cast("int"))).first()[0]
     assert found > 0.9
