@@ -35,11 +35,9 @@ def block_candidates(left: DataFrame, right: DataFrame, k: float, q: int = 2, be
 def approx_block_join(left: DataFrame, right: DataFrame, k: float, q: int = 2, beta: float = 1.0, bound: str = "safe", diagonal: bool = True, verify: bool = True) -> DataFrame:
     """Pairs of rows within extended distance k: (id1, id2, s1, s2, dist double); dist is null without ``verify``.
 
-    Verification handles up to two moves. Pairs whose plain distance is at most beta are
-    settled by the built-in distance, as no move can improve on it; only the rest go to Python.
+    Pairs whose plain distance is at most beta are settled by the built-in distance, as no move
+    can improve on it; only the rest go to Python, to a search bounded by k for any number of moves.
     """
-    if verify and k / beta >= 3:
-        raise ValueError("three moves or more fit into k: use verify=False")
     l, r = distinct_strings(left), distinct_strings(right)
     pairs = block_candidates(l, r, k, q, beta, bound, diagonal).select("id1", "id2")
     met = pairs.join(l.select(F.col("sid").alias("id1"), F.col("s").alias("s1")), "id1").join(r.select(F.col("sid").alias("id2"), F.col("s").alias("s2")), "id2")

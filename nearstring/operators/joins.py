@@ -110,6 +110,10 @@ def _signed_grams(strings: DataFrame, q: int) -> DataFrame:
     return made.select("id", "n", "m0", "m1", F.inline_outer("grams")).where("pos is not null")
 
 
+#: Grams that occur so often are listed with their frequency, and as many such grams at most are.
+FREQUENT, MOST_LISTED = 16, 1_000_000
+
+
 def prefix_candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2, self_join: bool = False) -> DataFrame:
     """Pairs of distinct strings that share one of their k*q + 1 rarest grams at near positions and lengths, and the short pairs.
 
@@ -118,25 +122,35 @@ def prefix_candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2, sel
     among the first k*q + 1 of both. Common grams, whose lists make the plain gram
     join quadratic, are joined only for strings that have few others.
 
+    Any one order will do, so only frequent grams carry their frequency and all others
+    count as equally rare. Of G grams at most G / T occur T times, so T is chosen for a list
+    that may be broadcast; strings are dealt by id before they are cut into grams, and the
+    gram table is never shuffled. The key of the join holds the band of the position too.
+
     A pair that meets must also have like gram maps: an edit loses at most q grams and
     gains as many, so within k edits at most 2*k*q bits of a map differ. The test is a bit
     count inside the join, before pairs are shuffled.
     """
-    g1 = _signed_grams(left, q)
-    g2 = g1 if self_join else _signed_grams(right, q)
-    every = g1 if self_join else g1.unionByName(g2)
-    order = every.groupBy("gram").agg(F.count(F.lit(1)).alias("freq"))
-    rarest = Window.partitionBy("id").orderBy("freq", "gram", "pos")
+    sides = [left] if self_join else [left, right]
+    total = sum(x.agg(F.coalesce(F.sum(F.col("n") + (q - 1)), F.lit(0))).first()[0] for x in sides)
+    often = max(FREQUENT, total // MOST_LISTED + 1)
+    every = reduce(DataFrame.unionByName, [gram_table(x, q, "sid").select("gram") for x in sides])
+    order = F.broadcast(every.groupBy("gram").agg(F.count(F.lit(1)).alias("freq")).where(F.col("freq") >= often))
+    g1 = _signed_grams(left.repartition("sid"), q)
+    g2 = g1 if self_join else _signed_grams(right.repartition("sid"), q)
+    rarest = Window.partitionBy("id").orderBy(F.coalesce("freq", F.lit(0)), "gram", "pos")
+    own1, own2 = (F.floor(F.col(f"pos{i}") / F.lit(k + 1)).cast("int") for i in (1, 2))
 
     def prefix(g: DataFrame, i: int) -> DataFrame:
-        ranked = g.join(order, "gram").withColumn("rank", F.row_number().over(rarest)).where(F.col("rank") <= k * q + 1)
+        ranked = g.join(order, "gram", "left").withColumn("rank", F.row_number().over(rarest)).where(F.col("rank") <= k * q + 1)
         return ranked.select("gram", *[F.col(c).alias(f"{c}{i}") for c in ("id", "pos", "n", "m0", "m1")])
 
     cond = [fl.length_cond(F.col("n1"), F.col("n2"), k), fl.position_cond(F.col("pos1"), F.col("pos2"), k)]
     cond += [F.bit_count(F.col(f"{m}1").bitwiseXOR(F.col(f"{m}2"))) <= 2 * k * q for m in ("m0", "m1")]
     if self_join:
         cond.append(F.col("id1") < F.col("id2"))
-    met = reduce(DataFrame.where, cond, prefix(g1, 1).join(prefix(g2, 2), "gram"))
+    a, b = prefix(g1, 1).withColumn("band", own1), prefix(g2, 2).withColumn("band", F.explode(F.sequence(own2 - 1, own2 + 1)))
+    met = reduce(DataFrame.where, cond, a.join(b, ["gram", "band"]))
     cutoff = bounds.short_cutoff(q, k)
     pairs = met.where(F.greatest("n1", "n2") > cutoff).select(*fl.PAIR).distinct().withColumn("shared", F.lit(0).cast("long"))
     return pairs.unionByName(fl.short_pairs(left, right, k, cutoff, self_join))
@@ -159,16 +173,64 @@ def expand(found: DataFrame, m1: DataFrame, m2: DataFrame) -> DataFrame:
     return met.select(F.col("own1").alias("id1"), F.col("own2").alias("id2"), *rest)
 
 
-BANDS = ("length", "position")
+#: Pairs of distinct strings, and bytes of the smaller side, up to which the nested loop is taken.
+NESTED_PAIRS, NESTED_BYTES = 100_000_000, 16 << 20
+#: Rows of the gram join for each gram up to which it is taken as it is, and strings that the estimate is made from.
+SHORT_LISTS, SAMPLED = 4.0, 50_000
+
+
+def _sizes(strings: DataFrame) -> tuple[int, int, int]:
+    """Strings, characters and bytes of a side."""
+    return tuple(strings.agg(F.count(F.lit(1)), F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum(F.octet_length("s")), F.lit(0))).first())
+
+
+def choice(left: DataFrame, right: DataFrame, q: int, self_join: bool = False) -> str:
+    """nested, plain or prefix, for two sets of distinct strings.
+
+    The built-in distance makes a nested loop of few strings cheaper than any gram plan. Beyond
+    that the size of the plain gram join, estimated from gram frequencies, decides: where
+    lists of grams are short it is taken as it is, else the rare-gram prefixes.
+    """
+    from nearstring.plans.tune import estimate_gram_join
+
+    n1, chars1, bytes1 = _sizes(left)
+    n2, chars2, bytes2 = (n1, chars1, bytes1) if self_join else _sizes(right)
+    if n1 * n2 <= NESTED_PAIRS * (1 + self_join) and min(bytes1, bytes2) <= NESTED_BYTES:
+        return "nested"
+    share = min(1.0, SAMPLED / max(n1, n2))
+    a, b = (x.select(F.col("sid").alias("id"), "s") for x in (left, right))
+    joined = estimate_gram_join(a, b, q, share if share < 1 else None).first()[0] or 0
+    return "plain" if joined <= SHORT_LISTS * (chars1 + chars2 + (q - 1) * (n1 + n2)) else "prefix"
+
+
+def nested_pairs(left: DataFrame, right: DataFrame, k: int, self_join: bool = False) -> DataFrame:
+    """(id1, id2, s1, s2, dist) of distinct strings within k edits by a nested loop; the smaller side, of at most NESTED_BYTES, goes to every task."""
+    turned = not self_join and _sizes(left)[2] < _sizes(right)[2]
+    a, b = (x.select(F.col("sid").alias(f"id{i}"), F.col("s").alias(f"s{i}"), F.col("n").alias(f"n{i}")) for i, x in ((1, left), (2, right)))
+    tasks = 4 * left.sparkSession.sparkContext.defaultParallelism  # a nested loop has only its input's partitions to work in
+    cond = fl.length_cond(F.col("n1"), F.col("n2"), k) & (F.levenshtein("s1", "s2", k) >= 0)
+    cond = cond & (F.col("id1") < F.col("id2")) if self_join else cond
+    met = F.broadcast(a).join(b.repartition(tasks), cond) if turned else a.repartition(tasks).join(F.broadcast(b), cond)
+    return met.select("id1", "id2", "s1", "s2", F.levenshtein("s1", "s2", k).alias("dist"))
+
+
+def useful_bands(strings: DataFrame, k: int) -> tuple[str, ...]:
+    """The bands that shorten lists by more than the three copies of a row that each costs: of length where lengths spread, of position where strings are long."""
+    mean, spread = strings.agg(F.avg("n"), F.stddev_pop("n")).first()
+    return tuple(name for name, x, least in (("length", spread, 3), ("position", mean, 8)) if x and x > least * (k + 1))
 
 
 def _found(left, right, k, q, filters, measure, strategy, self_join, complete_short, bands) -> DataFrame:
-    """``auto`` takes the rare-gram prefixes where all filters and the completion are on, else the gram plan; ``grams`` the gram plan with banded keys."""
+    """``auto``: as ``choice`` says where all filters and the completion are on, else the gram plan; ``grams``: the gram plan with the bands that help."""
     plain = frozenset(filters) == ALL and measure == "pairs" and complete_short
     if strategy == "auto":
-        strategy = "prefix" if plain else "grams"
+        strategy = choice(left, right, q, self_join) if plain else "grams"
+    if strategy == "nested":
+        return nested_pairs(left, right, k, self_join)
     if strategy == "grams":
-        strategy, bands = "auto", BANDS
+        strategy, bands = "auto", bands or useful_bands(left, k)
+    if strategy == "plain":
+        strategy = "auto"
     if strategy == "prefix":
         return verify(prefix_candidates(left, right, k, q, self_join), left, right, k)
     return verify(candidates(left, right, k, q, filters, measure, strategy, self_join, complete_short, bands), left, right, k)
@@ -178,7 +240,8 @@ def approx_join(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=A
     """All pairs of rows (id, s) of two relations within k edits: (id1, id2, s1, s2, dist).
 
     ``how`` is inner, left, left_semi or left_anti; the last two give rows of left.
-    ``strategy``: auto; grams, the gram join with banded keys; prefix, the join of rare grams alone,
+    ``strategy``: auto, as ``choice`` decides; nested, a loop for few strings; plain, the gram join
+    as it is; grams, with banded keys; prefix, the join of rare grams alone,
     which is the one for large relations; or a hint for the plain gram join: broadcast, hash,
     merge, nl, probe. ``measure`` and ``filters`` as in ``candidates``.
     """
@@ -228,6 +291,21 @@ def approx_self_join(rel: DataFrame, k: int, q: int = 2, self_pairs: str = "unor
     raise ValueError(f"unknown self_pairs {self_pairs}")
 
 
+def link_counts(rel: DataFrame, k: int, q: int = 2, strategy: str = "auto") -> DataFrame:
+    """(id, class_id, n_links) of every row with a string: the smallest id of its string, and how many other rows are within k edits.
+
+    Pairs are made between classes of equal strings alone, so n copies give n rows, not n squared."""
+    strings = distinct_strings(rel)
+    m = members(rel, strings)
+    own = strings.select("sid", (F.col("copies") - 1).alias("links"))
+    if k:
+        found = _found(strings, strings, k, q, ALL, "pairs", strategy, True, True, ()).select("id1", "id2")
+        both = found.union(found.select("id2", "id1"))
+        far = both.join(strings.select(F.col("sid").alias("id2"), "copies"), "id2").select(F.col("id1").alias("sid"), F.col("copies").alias("links"))
+        own = own.unionByName(far)
+    return m.join(own.groupBy("sid").agg(F.sum("links").alias("n_links")), "sid").select("id", F.col("sid").alias("class_id"), "n_links")
+
+
 def _lower_first(pairs: DataFrame) -> DataFrame:
     turned = F.col("id1") > F.col("id2")
     pick = lambda a, b: F.when(turned, F.col(b)).otherwise(F.col(a))

@@ -114,6 +114,40 @@ def count_candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2, meas
     return found.unionByName(short_patterns(left, right, cutoff)) if complete_short else found
 
 
+#: Seeds up to which they are broadcast, and the share of texts that gram frequencies are taken from.
+MOST_SEEDS, SAMPLE_SHARE = 1_000_000, 16
+
+
+def _rare_disjoint(grams: Column, q: int, k: int) -> Column:
+    """Of an array of (freq, pos, gram) in that order, k + 1 that do not overlap, rare ones first; where that ends early, those at 1, q + 1, 2q + 1 ..."""
+    empty = F.filter(grams, lambda g: F.lit(False))
+
+    def step(acc, g):
+        free = (F.size(acc) < F.lit(k + 1)) & ~F.exists(acc, lambda c: F.abs(c["pos"] - g["pos"]) < F.lit(q))
+        return F.when(free, F.concat(acc, F.array(g))).otherwise(acc)
+
+    chosen = F.aggregate(grams, empty, step)
+    tiles = F.filter(grams, lambda g: (F.pmod(g["pos"] - F.lit(1), F.lit(q)) == 0) & (g["pos"] <= F.lit(k * q + 1)))
+    return F.when(F.size(chosen) == k + 1, chosen).otherwise(tiles)
+
+
+def seed_candidates(left: DataFrame, right: DataFrame, k: int, q: int = 2) -> DataFrame:
+    """(id1, id2) of distinct patterns and texts: the text has one of k + 1 disjoint grams of the pattern, of which k edits must leave one.
+
+    The grams are rare ones, by their frequency in a share of the texts, which guides the choice alone. They
+    are few, so the texts' grams meet them where they are made. Patterns too short for k + 1 grams meet all texts.
+    """
+    cutoff = bounds.substring_cutoff(q, k)
+    own = gram_table(left.where(F.col("n") > cutoff), q, "sid", pad=False)
+    theirs = gram_table(right, q, "sid", pad=False).select(F.col("id").alias("id2"), "gram")
+    sample = gram_table(right.where(F.pmod(F.xxhash64("sid"), F.lit(SAMPLE_SHARE)) == 0), q, "sid", pad=False)
+    freq = sample.join(bounded_broadcast(own.select("gram").distinct(), MOST_SEEDS), "gram", "left_semi").groupBy("gram").agg(F.count(F.lit(1)).alias("freq"))
+    known = own.join(freq, "gram", "left").groupBy("id").agg(F.array_sort(F.collect_list(F.struct(F.coalesce("freq", F.lit(0)).alias("freq"), "pos", "gram"))).alias("grams"))
+    seeds = known.select(F.col("id").alias("id1"), F.explode(_rare_disjoint(F.col("grams"), q, k)).alias("seed")).select("id1", F.col("seed.gram").alias("gram")).distinct()
+    met = theirs.join(bounded_broadcast(seeds, MOST_SEEDS), "gram").select("id1", "id2").distinct()
+    return met.unionByName(short_patterns(left, right, cutoff).select("id1", "id2"))
+
+
 def short_patterns(left: DataFrame, right: DataFrame, cutoff: int) -> DataFrame:
     """Every text for each pattern of at most ``cutoff`` characters; there are few such strings, and their number is checked."""
     a = left.where(F.col("n") <= cutoff).select(F.col("sid").alias("id1"), F.col("n").alias("n1"))
@@ -121,14 +155,20 @@ def short_patterns(left: DataFrame, right: DataFrame, cutoff: int) -> DataFrame:
     return b.join(bounded_broadcast(a, MOST_SHORT)).select("id1", "id2", "n1", "n2", F.lit(0).cast("long").alias("shared"))
 
 
-def approx_substring_join(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=frozenset({"count", "alignment"}), verify: bool = True, measure: str = "bag") -> DataFrame:
+def approx_substring_join(left: DataFrame, right: DataFrame, k: int, q: int = 2, filters=frozenset({"count", "alignment"}), verify: bool = True, measure: str = "bag", strategy: str = "auto") -> DataFrame:
     """Pairs of rows (id, s), patterns left and texts right: (id1, id2, s1, s2, dist), dist to the nearest part of the text.
 
     Without ``verify`` dist is null and pairs are what the chosen filters leave. The empty part
-    counts as a part: a pattern of at most k characters matches every text.
+    counts as a part: a pattern of at most k characters matches every text. ``strategy``:
+    ``count`` joins all grams for the count filter; ``seeds`` joins k + 1 rare grams of each pattern
+    alone, a weaker demand of far fewer rows; auto: seeds where all filters are on and pairs are verified.
     """
     l, r = distinct_strings(left), distinct_strings(right)
-    if "count" in filters:
+    if strategy == "auto":
+        strategy = "seeds" if verify and {"count", "alignment"} <= set(filters) else "count"
+    if strategy == "seeds":
+        pairs = seed_candidates(l, r, k, q)
+    elif "count" in filters:
         pairs = count_candidates(l, r, k, q, measure).select("id1", "id2")
     else:
         pairs = r.select(F.col("sid").alias("id2")).crossJoin(l.select(F.col("sid").alias("id1"))).select("id1", "id2")

@@ -14,7 +14,7 @@ from nearstring.operators.joins import approx_self_join, distinct_strings, gram_
 
 from .strategy import plan_shape, save_bucketed
 
-__all__ = ["COMBOS", "accuracy", "alignment_counters", "build_time", "candidate_sizes", "cross_size", "gram_join_sizes", "gram_table_bytes", "length_histogram", "plan_shape", "timed", "true_size"]
+__all__ = ["COMBOS", "accuracy", "alignment_counters", "build_time", "candidate_sizes", "cross_size", "filtered_sizes", "gram_join_sizes", "gram_table_bytes", "length_histogram", "plan_shape", "timed", "true_size"]
 
 #: The subsets of the three filters: L length, P position, C count.
 COMBOS = ("none", "L", "P", "C", "LP", "LC", "PC", "LPC")
@@ -102,6 +102,19 @@ def candidate_sizes(rel: DataFrame, ks: list[int] = (1, 2, 3), q: int = 2, with_
     return out.select(F.col("k").cast("long").alias("k"), F.lit(q).cast("long").alias("q"), "combo", "candidates", "cross_pairs", F.col("true_pairs").cast("long").alias("true_pairs"), pct.alias("pct_cross"), ratio.alias("ratio_true"))
 
 
+def filtered_sizes(rel: DataFrame, ks: list[int], q: int) -> DataFrame:
+    """(k, q, candidates) of all three filters together, for all thresholds from one gram join under the conditions of the largest."""
+    strings, most = distinct_strings(rel), max(ks)
+    g = gram_table(strings, q, "sid")
+    met = gram_matches(g, g, most, most, self_join=True, identity=True)
+    dn, dp = F.abs(F.col("n1") - F.col("n2")), F.abs(F.col("pos1") - F.col("pos2"))
+    pairs = met.groupBy("id1", "id2", "n1", "n2").agg(*[F.count_if((dn <= k) & (dp <= k)).alias(f"p{k}") for k in ks])
+    enough = {k: F.col(f"p{k}") >= F.greatest(F.lit(1), bounds.min_shared(F.col("n1"), F.col("n2"), q, k)) for k in ks}
+    kept = pairs.where(reduce(Column.__or__, enough.values()))
+    wide = _pair_weight(strings, kept).agg(*[F.coalesce(F.sum(F.when(test, F.col("w"))), F.lit(0)).alias(str(k)) for k, test in enough.items()])
+    return wide.unpivot([], wide.columns, "k", "candidates").select(F.col("k").cast("long").alias("k"), F.lit(q).cast("long").alias("q"), F.col("candidates").cast("long").alias("candidates"))
+
+
 def gram_join_sizes(rel: DataFrame, ks: list[int] = (1, 2, 3), q: int = 2) -> DataFrame:
     """(k, q, condition, rows_joined): joined grams of unordered row pairs, with no condition, with length, with length and position."""
     strings = distinct_strings(rel)

@@ -24,6 +24,15 @@ def bounded_broadcast(df: DataFrame, most_rows: int) -> DataFrame:
     return F.broadcast(df) if df.limit(most_rows + 1).count() <= most_rows else df
 
 
+def probe_stored(stored: DataFrame, few: DataFrame, most_grams: int = 2000) -> DataFrame:
+    """The rows of a stored gram table that a few strings' grams ask for, as an index look-up would find them.
+
+    The grams, counted to be few, become literals: buckets that hold none of them are not
+    opened, and of the others, sorted by gram, only the row groups that can. More grams: the whole table."""
+    found = [r[0] for r in few.select("gram").distinct().limit(most_grams + 1).collect()]
+    return stored.where(F.col("gram").isin(found)) if len(found) <= most_grams else stored
+
+
 def save_bucketed(grams: DataFrame, name: str, buckets: int = 8) -> DataFrame:
     """A catalogue table hashed and sorted by gram; joins of such tables on gram need no exchange."""
     drop_table(grams.sparkSession, name)

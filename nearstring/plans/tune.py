@@ -24,7 +24,7 @@ def suggest_q(rel: DataFrame) -> DataFrame:
 def sweep_q(rel: DataFrame, ks: list[int], qs: list[int], fraction: float = 1.0) -> DataFrame:
     """Candidate sizes of all filters for several gram lengths, on a sample of rows if a fraction is given."""
     rows = rel if fraction >= 1 else rel.where(F.pmod(F.xxhash64("id"), F.lit(1 << 20)) < F.lit(int(fraction * (1 << 20))))
-    return reduce(DataFrame.unionByName, [metrics.candidate_sizes(rows, ks, q, with_true=False).where("combo = 'LPC'") for q in qs])
+    return reduce(DataFrame.unionByName, [metrics.filtered_sizes(rows, ks, q) for q in qs])
 
 
 def gram_frequencies(rel: DataFrame, q: int) -> DataFrame:

@@ -122,7 +122,7 @@ def script(rnd, a, beta, k):
         if cost > k:
             return a
         if move and len(a) > 1:
-            a = rnd.choice(sorted(predicates.one_move(a)))
+            a = rnd.choice(sorted(one_move(a)))
         else:
             i = rnd.randint(0, len(a))
             a = rnd.choice([a[:i] + "b" + a[i:], a[:i] + a[i + 1 :], a[:i] + "a" + a[i + 1 :]])
@@ -166,11 +166,47 @@ def test_block_distance_properties():
         if dearer is not None:
             assert d is not None and d <= dearer <= max(len(a), len(b))
     assert predicates.block_distance("small ring ", "ring small ", 1.0, 1) == 1.0
-    with pytest.raises(ValueError):
-        predicates.block_distance("a", "b", 1.0, 3)
+    assert predicates.block_distance("a", "b", 1.0, 3) == 1.0
 
 
 def test_native_predicates(spark):
     df = spark.createDataFrame([("éa", "ea"), ("abc", "abd"), (None, "a"), ("", "ab")], "a string, b string")
     got = df.select(predicates.edit_distance(F.col("a"), F.col("b")).alias("d"), predicates.within_edits(F.col("a"), F.col("b"), 1).alias("w")).collect()
     assert [(r.d, r.w) for r in got] == [(1, True), (1, True), (None, None), (2, False)]
+
+
+def one_move(s):
+    n = len(s)
+    return {s[:i] + s[j:m] + s[i:j] + s[m:] for i in range(n - 1) for j in range(i + 1, n) for m in range(j + 1, n + 1)}
+
+
+def test_block_search_against_enumeration():
+    """All strings that up to three moves make, and the plain distance from each."""
+    rnd = random.Random(21)
+    for _ in range(150):
+        a = "".join(rnd.choice("abc") for _ in range(rnd.randint(0, 7)))
+        b = list(a)
+        rnd.shuffle(b)
+        b = "".join(b[: rnd.randint(max(0, len(b) - 1), len(b))] + [rnd.choice("abc")] * rnd.randint(0, 1))
+        reached, at = [{a}], {a}
+        for _ in range(3):
+            at = set().union(at, *map(one_move, at))
+            reached.append(at)
+        for beta, k in ((1.0, 1), (1.0, 2), (1.0, 3), (1.5, 3), (2.0, 2)):
+            costs = [beta * m + d for m in range(int(k / beta) + 1) for s in reached[m] if (d := predicates.banded_distance(s, b, int(k - beta * m + 1e-9))) >= 0]
+            assert predicates.block_distance(a, b, beta, k) == (min(costs) if costs else None), (a, b, beta, k)
+
+
+def test_block_search_of_long_strings():
+    rnd = random.Random(22)
+    for _ in range(20):
+        a = "".join(rnd.choice("abcdefghijklmnop ") for _ in range(100))
+        b = a[:20] + a[50:80] + a[20:50] + a[80:]
+        assert predicates.block_distance(a, b, 1.0, 1) == 1.0
+        c = b[:10] + b[60:70] + b[10:60] + b[70:]
+        c = c[:5] + "#" + c[6:]
+        assert predicates.block_distance(a, c, 1.0, 3) == 3.0
+
+
+def test_moves_needed():
+    assert [predicates.moves_needed(x) for x in ((0, 1, 2), (1, 0), (2, 1, 0), (2, 0, 1), (3, 2, 1, 0))] == [0, 1, 2, 1, 3]

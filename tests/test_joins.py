@@ -45,7 +45,7 @@ def test_every_filter_set(names, known, filters, k):
 
 
 @pytest.mark.parametrize("q", [1, 2, 3, 5])
-@pytest.mark.parametrize("way", ["auto", "grams", "prefix", "hash", "merge", "broadcast"])
+@pytest.mark.parametrize("way", ["auto", "nested", "plain", "grams", "prefix", "hash", "merge", "broadcast"])
 def test_strategies(names, known, q, way):
     assert pairs(joins.approx_self_join(names, 2, q, strategy=way)) == truth(known, 2)
 
@@ -75,6 +75,35 @@ def test_self_pairs(names, known):
     assert pairs(joins.approx_self_join(names, 0)) == truth(known, 0)
 
 
+def test_choice_of_plan(spark, names, monkeypatch):
+    strings = joins.distinct_strings(names)
+    assert joins.choice(strings, strings, 2, True) == "nested"
+    monkeypatch.setattr(joins, "NESTED_PAIRS", 10)
+    assert joins.choice(strings, strings, 2, True) == "prefix"
+    apart = joins.distinct_strings(spark.range(300).selectExpr("id", "md5(cast(id as string)) as s"))
+    assert joins.choice(apart, apart, 8, True) == "plain"
+
+
+def test_bands_follow_lengths(spark):
+    rel = lambda n: joins.distinct_strings(spark.range(200).selectExpr("id", f"repeat(cast(id as string), {n}) as s"))
+    assert joins.useful_bands(rel("1"), 1) == () and joins.useful_bands(rel("cast(10 + id % 20 as int)"), 1) == ("length", "position")
+
+
+def test_prefix_plan_shuffles_no_gram_table(names):
+    strings = joins.distinct_strings(names)
+    shape = strategy.plan_shape(joins.prefix_candidates(strings, strings, 1, self_join=True))
+    assert "Window" in shape and "CartesianProduct" not in shape and "BroadcastNestedLoopJoin" not in shape
+
+
+def test_link_counts(names, known):
+    near = truth(known, 1)
+    want = {i: sum(i in p for p in near) for i, _ in known}
+    classes = {i: min(j for j, t in known if t == s) for i, s in known}
+    for way in ("nested", "prefix"):
+        found = joins.link_counts(names, 1, strategy=way).collect()
+        assert {r.id: r.n_links for r in found} == want and {r.id: r.class_id for r in found} == classes
+
+
 def test_two_relations_and_kinds(spark, names, known):
     right = spark.createDataFrame([(1, "eb"), (2, "bbaabb"), (3, "no such name"), (4, None)], "id long, s string")
     from nearstring.functions.predicates import banded_distance
@@ -115,7 +144,7 @@ KNOWN = [
 
 @pytest.mark.parametrize("name", ["short_names", "wide_uniform", "mid_concat"])
 def test_ablation(spark, medium, name):
-    rel = fixture(spark, medium, name).cache()
+    rel = fixture(spark, medium, name).where("s rlike '^[ -~]*$'").cache()  # the strings that the figures were taken from
     sizes = {(r.k, r.combo): r for r in metrics.candidate_sizes(rel).collect()}
     rows = {(r.k, r.condition): r.rows_joined for r in metrics.gram_join_sizes(rel).collect()}
     for _, k, joined, cands, true in (x for x in KNOWN if x[0] == name):
@@ -193,8 +222,7 @@ def test_block_join(spark):
         want = {(i, j) for i, s in left for j, t in right if block_distance(s, t, beta, k) is not None}
         assert pairs(blocks.approx_block_join(a, b, k, beta=beta)) == want
         assert pairs(blocks.approx_block_join(a, b, k, beta=beta, verify=False)) >= want
-    with pytest.raises(ValueError):
-        blocks.approx_block_join(a, b, 3, beta=1.0)
+    assert pairs(blocks.approx_block_join(a, b, 3, beta=1.0)) == {(i, j) for i, s in left for j, t in right if block_distance(s, t, 1.0, 3) is not None}
 
 
 def test_clusters(spark):

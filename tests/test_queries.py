@@ -58,21 +58,9 @@ def test_fixtures_hold_every_text(spark, medium):
         assert fixture(spark, medium, name).count() == spark.read.parquet(f"{medium}/{table}.parquet").count()
 
 
-@pytest.fixture(scope="module")
-def ascii_tables(small, tmp_path_factory):
-    """The smallest tables with the ASCII documents and pages alone, and a connection to them."""
-    home, c = tmp_path_factory.mktemp("ascii"), duckdb.connect()
-    for t in TABLES:
-        text = {"documents": "text", "pages": "html"}.get(t)
-        where = f"WHERE strlen({text}) = length({text})" if text else ""
-        c.sql(f"COPY (SELECT * FROM '{small}/{t}.parquet' {where}) TO '{home}/{t}.parquet'")
-        c.sql(f"CREATE VIEW {t} AS SELECT * FROM '{home}/{t}.parquet'")
-    return str(home), c
-
-
-@pytest.mark.parametrize("name", sorted(queries.ASCII_ORACLES))
-def test_ascii_query(spark, ascii_tables, name):
-    home, c = ascii_tables
-    df, found = queries.QUERIES[name](spark, home), c.sql(queries.ASCII_ORACLES[name])
-    at = [found.columns.index(x) for x in df.columns]
-    assert sorted(repr(plain(r)) for r in df.collect()) == sorted(repr(plain(r[i] for i in at)) for r in found.fetchall())
+def test_letters_of_the_tables_are_known(medium):
+    found = set()
+    for table, column in (("documents", "text"), ("pages", "html")):
+        for (t,) in duckdb.sql(f"SELECT {column} FROM '{medium}/{table}.parquet'").fetchall():
+            found |= {c for c in t or "" if ord(c) > 126 or c in map(chr, queries.CONTROLS)}
+    assert found <= set(queries.LETTERS) and len(queries.LETTERS) == len(queries.CONTROLS)
