@@ -42,7 +42,8 @@ def w1(spark: SparkSession, d: str) -> Rows:
             "filters in the function": baselines.filter_in_udf_join(rel, rel, k, self_join=True),
             "predicate, built in": baselines.naive_join(rel, rel, k, self_join=True),
             "gram plan": joins.approx_self_join(rel, k, strategy="grams"),
-            "rare-gram prefixes": joins.approx_self_join(rel, k),
+            "rare-gram prefixes": joins.approx_self_join(rel, k, strategy="prefix"),
+            "as chosen": joins.approx_self_join(rel, k),
         }
         took = {name: _time(df, name) for name, df in ways.items()}
         for name, s in took.items():
@@ -55,7 +56,7 @@ def w2(spark: SparkSession, d: str) -> Rows:
     rel = fixture(spark, d, "short_names").repartition(32).cache()  # a nested loop has only its input's partitions to work in
     n = rel.count()
     for k in (1, 2, 3):
-        ways = {"gram plan": joins.approx_self_join(rel, k, strategy="grams"), "rare-gram prefixes": joins.approx_self_join(rel, k)}
+        ways = {"gram plan": joins.approx_self_join(rel, k, strategy="grams"), "rare-gram prefixes": joins.approx_self_join(rel, k, strategy="prefix"), "as chosen": joins.approx_self_join(rel, k)}
         if k == 1:
             ways |= {"predicate, opaque": baselines.naive_join(rel, rel, k, "python", True), "predicate, built in": baselines.naive_join(rel, rel, k, self_join=True)}
         for name, df in ways.items():
@@ -84,11 +85,15 @@ def w5(spark: SparkSession, d: str) -> Rows:
             yield {"set": name, **r.asDict()}
 
 
+def _is_small(rel: DataFrame, most: int = 300) -> bool:
+    return rel.limit(most + 1).count() <= most
+
+
 def w6(spark: SparkSession, d: str) -> Rows:
-    """No index: hash and sort-merge joins by k and by q."""
+    """No index: hash and sort-merge joins by k and by q, and nested loops on grams where the set is small enough to wait for them."""
     rel = fixture(spark, d, "short_names")
     for k, q in [(1, 3), (2, 3), (3, 3), (3, 1), (3, 2), (3, 4), (3, 5)]:
-        for way in ("hash", "merge"):
+        for way in ("hash", "merge", "nl") if _is_small(rel) else ("hash", "merge"):
             yield {"k": k, "q": q, "way": way, **{x: round(v, 3) for x, v in metrics.timed(_counted(rel, k, q, way), way).items() if x in ("wall_s", "cpu_s", "io_s")}}
 
 
@@ -99,11 +104,12 @@ def _stored(spark: SparkSession, d: str, q: int) -> tuple[DataFrame, DataFrame,
 
 
 def w7(spark: SparkSession, d: str) -> Rows:
-    """One stored side: probe of a broadcast side against sort-merge."""
+    """One stored side: the grams of a few strings looked up in it, against sort-merge of these and of the whole set."""
     for k, q in [(1, 3), (2, 3), (3, 3), (3, 2), (3, 5)]:
         _, g, stored = _stored(spark, d, q)
-        for way, a, b in (("probe", stored, g), ("merge", stored, g)):
-            yield {"k": k, "q": q, "way": way, "seconds": _time(fl.count_filter(fl.overlap(joins.gram_matches(a, b, k, k, way, True)), q, k), way)}
+        few = grams.gram_table(joins.distinct_strings(fixture(spark, d, "probe_set")), q, "sid")
+        for label, way, a, b in (("probe", "probe", strategy.probe_stored(stored, few), few), ("merge, few", "merge", stored, few), ("merge", "merge", stored, g)):
+            yield {"k": k, "q": q, "way": label, "seconds": _time(fl.count_filter(fl.overlap(joins.gram_matches(a, b, k, k, way)), q, k), way)}
         strategy.drop_table(spark, f"nearstring_stored_{q}")
 
 

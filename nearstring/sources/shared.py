@@ -33,10 +33,21 @@ def new_path(spark: SparkSession, label: str) -> str:
     return path
 
 
+#: A setting of running sessions: executors delete the shuffle files of a query when it ends.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def save(df: DataFrame, label: str) -> DataFrame:
-    """Write to the shared folder and read back. ``discard`` deletes the files early."""
-    path = new_path(df.sparkSession, label)
-    df.write.parquet(path)
+    """Write to the shared folder and read back. ``discard`` deletes the files early.
+
+    What the write shuffled is of no use once the table is whole, and goes with it."""
+    path, conf = new_path(df.sparkSession, label), df.sparkSession.conf
+    before = conf.get(CLEANUP, "false")
+    conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        conf.set(CLEANUP, before)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out._saved_at = path
     return out
