@@ -271,3 +271,39 @@ def test_sampled_estimate(spark, medium):
     exact = tune.estimate_gram_join(rel, rel, 2).first()[0]
     guess = tune.estimate_gram_join(rel, rel, 2, 0.5).first()[0]
     assert 0.5 < guess / exact < 2
+
+
+SETS = [(), ("length",), ("count",), ("position",), ("length", "count"), ("length", "position"), ("count", "position"), ("length", "count", "position")]
+
+
+@pytest.mark.parametrize("filters", SETS)
+def test_no_pair_is_shuffled_before_its_test(names, known, filters, monkeypatch):
+    plans = []
+    kept = joins.save
+
+    def seen(df, label):
+        plans.append((label, df._jdf.queryExecution().executedPlan().toString()))
+        return kept(df, label)
+
+    monkeypatch.setattr(joins, "save", seen)
+    monkeypatch.setattr(joins, "SLICE_ROWS", 1000)
+    assert pairs(joins.approx_self_join(names, 2, filters=filters, strategy="grams")) == truth(known, 2)
+    made = [plan for label, plan in plans if label != "strings"]
+    assert made and not any(f"hashpartitioning({c}" in p for p in made for c in ("id1", "gram", "key"))
+
+
+@pytest.mark.parametrize("measure,filters", [("pairs", tuple(joins.ALL)), ("pairs", ("count",)), ("bag", ("count", "length")), ("banded_bag", tuple(joins.ALL))])
+def test_slices_and_residuals_lose_nothing(names, known, measure, filters, monkeypatch):
+    monkeypatch.setattr(joins, "SLICE_ROWS", 1000)
+    strings = joins.distinct_strings(names).cache()
+    for q, residual in ((2, False), (3, True)):
+        found = joins.dealt_pairs(strings, strings, 2, q, filters, measure, True, residual=residual)
+        assert pairs(joins.expanded_self(names, strings, found)) == truth(known, 2)
+
+
+def test_copies_are_multiplied_out_by_many_tasks(spark):
+    rel = spark.range(1300).selectExpr("id", "CASE WHEN id < 1200 THEN 'same' ELSE concat('sam', id % 2) END AS s")
+    found = joins.approx_self_join(rel, 1)
+    assert found.count() == found.distinct().count() == 1300 * 1299 // 2
+    shares = [r["count"] for r in found.groupBy(F.spark_partition_id()).count().collect()]
+    assert max(shares) < 0.5 * sum(shares)
