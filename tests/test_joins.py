@@ -307,3 +307,10 @@ def test_copies_are_multiplied_out_by_many_tasks(spark):
     assert found.count() == found.distinct().count() == 1300 * 1299 // 2
     shares = [r["count"] for r in found.groupBy(F.spark_partition_id()).count().collect()]
     assert max(shares) < 0.5 * sum(shares)
+
+
+def test_sql_text_joins_equal_strings_once(spark):
+    spark.range(400).selectExpr("id", "concat('name ', id % 4) AS s").createOrReplaceTempView("test_copies")
+    text = sql.approx_join_sql("test_copies", "test_copies", "id", "s", "id", "s", 1)
+    assert spark.sql(text).distinct().count() == 400 * 400
+    assert spark.sql(text[: text.rindex("SELECT l.id")] + "SELECT s1, s2 FROM found").count() == 16
