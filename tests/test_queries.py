@@ -64,3 +64,11 @@ def test_letters_of_the_tables_are_known(medium):
         for (t,) in duckdb.sql(f"SELECT {column} FROM '{medium}/{table}.parquet'").fetchall():
             found |= {c for c in t or "" if ord(c) > 126 or c in map(chr, queries.CONTROLS)}
     assert found <= set(queries.LETTERS) and len(queries.LETTERS) == len(queries.CONTROLS)
+
+
+def test_worked_examples_read_a_given_table(spark, medium):
+    df = queries.QUERIES["worked_examples"](spark, medium)
+    assert any("documents.parquet" in f for f in df.inputFiles())
+    values = {r.what: r.value for r in df.collect()}
+    names = fixture(spark, medium, "short_names").where("s is not null").count()
+    assert values["distance"] >= 2 * names and values["grams of 2"] - values["grams of 1"] >= 2 * names
