@@ -218,6 +218,24 @@ def test_examples_are_not_the_first_ones(spark):
     assert a.thresholds == b.thresholds and a.thresholds["email"] < 1
 
 
+def test_every_document_is_an_example(spark):
+    """No document and no example is drawn: counts add up over more documents than a model was once fitted on."""
+    rows = [(i, f"server at 10.{i % 250}.7.{i % 199} is up") for i in range(21_000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    made = pii.examples(docs, 60_000).toPandas()
+    assert made["n"].sum() == 5 * len(rows) and len(made) < len(rows)
+    few = pii.examples(docs, 100).toPandas()
+    assert few["n"].sum() == 5 * len(rows) and len(few) < len(made)
+
+
+def test_weighted_rows_count_as_equal_rows():
+    rng = np.random.default_rng(2)
+    x, n = rng.integers(0, 9, size=(300, 3)).astype(float), rng.integers(1, 5, size=300)
+    y = (x[:, 0] + x[:, 1] > 8).astype(float)
+    one, every = boost(x, y, weight=n.astype(float)), boost(np.repeat(x, n, 0), np.repeat(y, n), weight=np.ones(n.sum()))
+    assert np.allclose(one.probability(x), every.probability(x))
+
+
 def test_redaction():
     t = "x a@b.cd, 10.0.0.1 y"
     assert pii.redact(t, pii.base_spans(t)) == "x [EMAIL], [IP] y"
