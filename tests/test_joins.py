@@ -1,11 +1,13 @@
 """Joins on the fixtures: every variant gives the plain distance's pairs, and sizes are as measured before."""
 
+import random
 from functools import cache
 
 import pytest
 from pyspark.sql import functions as F
 
 from nearstring.functions import grams
+from nearstring.functions.predicates import banded_distance
 from nearstring.operators import baselines, blocks, cluster, joins, substring
 from nearstring.operators import filters as fl
 from nearstring.plans import metrics, sql, strategy, tune
@@ -314,3 +316,33 @@ def test_sql_text_joins_equal_strings_once(spark):
     text = sql.approx_join_sql("test_copies", "test_copies", "id", "s", "id", "s", 1)
     assert spark.sql(text).distinct().count() == 400 * 400
     assert spark.sql(text[: text.rindex("SELECT l.id")] + "SELECT s1, s2 FROM found").count() == 16
+
+
+def _words(spark, n):
+    rnd = random.Random(11)
+    texts = ["".join(rnd.choice("aab") for _ in range(rnd.randint(0, 7))) + rnd.choice(["", "é日", "xyz"]) for _ in range(n)]
+    return spark.createDataFrame(list(enumerate(texts)), "id long, s string"), texts
+
+
+@pytest.mark.parametrize("k", [1, 2])
+def test_slices_meet_once(spark, monkeypatch, k):
+    """Right sides in several parts: every pair once, the smaller id first, in loops and in gram joins of every filter set."""
+    monkeypatch.setattr(joins, "SLICE_ROWS", 60)
+    rel, texts = _words(spark, 150)
+    want = sorted((i, j) for i in range(150) for j in range(i + 1, 150) if banded_distance(texts[i], texts[j], k) >= 0)
+    for filters in ((), ("length",), ("position",), tuple(joins.ALL)):
+        got = joins.approx_self_join(rel, k, filters=filters, strategy="grams")
+        assert sorted((r.id1, r.id2) for r in got.select("id1", "id2").collect()) == want, filters
+    got = baselines.naive_join(rel, rel, k, self_join=True)
+    assert sorted((r.id1, r.id2) for r in got.select("id1", "id2").collect()) == want
+
+
+@pytest.mark.parametrize("k,q", [(1, 2), (2, 3), (3, 2)])
+def test_gram_maps_leave_out_no_counted_pair(spark, k, q):
+    """Strings of few letters repeat grams, so that pairs join more grams than they share different ones."""
+    strings = joins.distinct_strings(_words(spark, 150)[0])
+    g = joins.signed_grams(strings, q)
+    every, fewer = (fl.overlap(joins.gram_matches(g, g, k, k, self_join=True, count=c)) for c in (None, (q, k)))
+    counted = [sorted(map(tuple, fl.count_filter(x, q, k).collect())) for x in (every, fewer)]
+    assert counted[0] == counted[1]
+    assert k > 1 or fewer.count() < every.count()
