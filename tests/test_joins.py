@@ -346,3 +346,27 @@ def test_gram_maps_leave_out_no_counted_pair(spark, k, q):
     counted = [sorted(map(tuple, fl.count_filter(x, q, k).collect())) for x in (every, fewer)]
     assert counted[0] == counted[1]
     assert k > 1 or fewer.count() < every.count()
+
+
+def test_pair_sums_against_all_pairs(spark, monkeypatch):
+    from itertools import combinations
+
+    from nearstring.plans import pair_sums as ps
+
+    for name, size in (("SLICE", 40), ("ROWS", 16), ("FREQUENT", 4)):
+        monkeypatch.setattr(ps, name, size)
+    rng = random.Random(4)
+    texts = ["".join(rng.choice("aab é") for _ in range(rng.randint(0, 9))) for _ in range(120)] + ["en web " + "".join(rng.choice("ab") for _ in range(8)) for _ in range(60)] + ["same"] * 5
+    ks, q, want = [1, 3], 2, {}
+    pads = ["#" + t + "$" for t in texts]
+    for i, j in combinations(range(len(texts)), 2):
+        grams = [[p[x : x + q] for x in range(len(p) - q + 1)] for p in (pads[i], pads[j])]
+        steps = [abs(x - y) for x, g in enumerate(grams[0]) for y, h in enumerate(grams[1]) if g == h]
+        longest, near_length = max(len(texts[i]), len(texts[j])), abs(len(texts[i]) - len(texts[j]))
+        for k in ks:
+            c, p, least = len(steps), sum(s <= k for s in steps), longest + q - 1 - k * q
+            some, enough, both = p >= 1, c >= max(1, least), p >= max(1, least)
+            for combo, test in (("P", some), ("C", enough), ("LP", some and near_length <= k), ("LC", enough and near_length <= k), ("PC", both), ("LPC", both and near_length <= k)):
+                want[k, combo] = want.get((k, combo), 0) + test
+    rel = spark.createDataFrame(list(enumerate(texts)), "id long, s string")
+    assert {(r.k, r.combo): r.candidates for r in ps.pair_sums(joins.distinct_strings(rel), ks, q).collect()} == want
