@@ -370,3 +370,10 @@ def test_pair_sums_against_all_pairs(spark, monkeypatch):
                 want[k, combo] = want.get((k, combo), 0) + test
     rel = spark.createDataFrame(list(enumerate(texts)), "id long, s string")
     assert {(r.k, r.combo): r.candidates for r in ps.pair_sums(joins.distinct_strings(rel), ks, q).collect()} == want
+
+
+def test_prefix_moves_no_chance_meeting(spark):
+    rel = spark.createDataFrame([(i, f"Customer#{i * 7919 % 100000:09d} X") for i in range(400)], "id long, s string")
+    strings = joins.distinct_strings(rel)
+    met = joins.prefix_candidates(strings, strings, 2, self_join=True).count()
+    assert met == joins.nested_pairs(strings, strings, 2, self_join=True).count() > 0
