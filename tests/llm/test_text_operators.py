@@ -228,6 +228,21 @@ def test_every_document_is_an_example(spark):
     assert few["n"].sum() == 5 * len(rows) and len(few) < len(made)
 
 
+def test_model_is_the_same_however_many_examples(spark):
+    """No feature is rounded: examples that the driver gets, that are told apart by their bins, or that are summed where they lie give one model."""
+    rows = [(i, f"server at 10.{i % 250}.7.{i % 199} is up, call +1 ({200 + i % 700}) {i % 1000:03d}-{i * 7919 % 10000:04d} or write to al{i % 90}@host.com on page 12 {i % 80} {i * 131 % 100000}") for i in range(600)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    exact, few = pii.examples(docs, 60_000).toPandas(), pii.examples(docs, 100).toPandas()
+    assert len(few) < len(exact) and few["n"].sum() == exact["n"].sum()
+    proposed = {pii.describe(t, s)[15] for _, t in rows for s in pii.proposals(t) if not pii._overlaps(s, pii.base_spans(t)) and not pii.plausible(t[s[0] : s[1]], s[2])}
+    assert proposed <= {float(np.frombuffer(x, np.int32)[15]) for x in exact["x"]} and max(proposed) > 1 << 16
+    models = [pii.fit(docs, pii.Settings(train_rows=most, rounds=4)) for most in (60_000, len(few), 10)]
+    for other in models[1:]:
+        assert other.thresholds == models[0].thresholds
+        for a, b in zip(models[0].trees.trees, other.trees.trees, strict=True):
+            assert np.array_equal(a.feature, b.feature) and np.array_equal(a.cut, b.cut) and np.array_equal(a.value, b.value)
+
+
 def test_weighted_rows_count_as_equal_rows():
     rng = np.random.default_rng(2)
     x, n = rng.integers(0, 9, size=(300, 3)).astype(float), rng.integers(1, 5, size=300)
