@@ -377,3 +377,23 @@ def test_prefix_moves_no_chance_meeting(spark):
     strings = joins.distinct_strings(rel)
     met = joins.prefix_candidates(strings, strings, 2, self_join=True).count()
     assert met == joins.nested_pairs(strings, strings, 2, self_join=True).count() > 0
+
+
+@pytest.mark.parametrize("q,k,filters,residual", [(1, 2, joins.ALL, False), (2, 2, joins.ALL, True), (2, 1, ("position",), False), (3, 2, ("position", "count"), False), (2, 2, ("position", "length"), True)])
+def test_near_grams_are_counted_where_strings_meet(spark, monkeypatch, q, k, filters, residual):
+    """No gram of the strings becomes a row, so grams that all of them share are not joined to each other one by one; slices lose nothing."""
+    rnd = random.Random(q)
+    words = ["de src1 Zu " + "".join(rnd.choice("abé😀") for _ in range(rnd.randint(0, 6))) for _ in range(150)] + ["", "a", "ab", "b" * 70, "b" * 71]
+    strings = joins.distinct_strings(spark.createDataFrame(list(enumerate(words)), "id long, s string"))
+
+    def never(*args, **options):
+        raise AssertionError("grams were made rows")
+
+    monkeypatch.setattr(joins, "signed_grams", never)
+    monkeypatch.setattr(joins, "SLICE_ROWS", 200)
+    different = sorted(set(words))
+    found = {frozenset((r.s1, r.s2)): r.dist for r in joins.dealt_pairs(strings, strings, k, q, filters, self_join=True, residual=residual).collect()}
+    true = {frozenset((a, b)): d for i, a in enumerate(different) for b in different[:i] if (d := banded_distance(a, b, k)) >= 0}
+    assert found == true
+    both = joins.dealt_pairs(strings, strings, k, q, filters, residual=residual)
+    assert both.count() == 2 * len(found) + len(different)
